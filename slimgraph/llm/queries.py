@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import packing
+from . import mixing, packing, perplexity, sharding, urlfilter, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -17,8 +18,44 @@ def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.digest(packing.pack_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json")))
 
 
+def op2_perplexity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return perplexity.digest(perplexity.judge_quality(table(spark, sf_dir, "documents")))
+
+
+def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.digest(warc.round_trip(table(spark, sf_dir, "pages")))
+
+
+#: Fixed values of the contract.
+URL_RULES = [("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/")]
+
+
+def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urlfilter.judge_urls(table(spark, sf_dir, "pages"), URL_RULES)
+
+
+#: Target weights by level; names that are not listed weigh 1.
+MIX_WEIGHTS = {"domain": {"d0": 5, "d1": 3, "d2": 2}, "language": {"en": 5, "de": 2, "fr": 2, "es": 1}, "source": {"src0": 3}}
+MIX_FRACTION = 0.6
+
+
+def source_domain() -> Column:
+    """Sources are grouped into three domains by the number in their name."""
+    return F.concat(F.lit("d"), F.coalesce(F.pmod(F.regexp_extract("source", "([0-9]+)$", 1).try_cast("int"), F.lit(3)), F.lit(0)).cast("string"))
+
+
+def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix_sources(table(spark, sf_dir, "documents"), fraction=MIX_FRACTION, weights=MIX_WEIGHTS, max_epochs=2, domain=source_domain())
+
+
+def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.digest(sharding.shard_documents(table(spark, sf_dir, "documents")))
+
+
 def queries():
-    return {"op1_packing": op1_packing}
+    return {
+        "op1_packing": op1_packing, "op2_perplexity": op2_perplexity, "op5_warc": op5_warc, "op6_url_filter": op6_url_filter, "op9_mixing": op9_mixing, "op10_sharding": op10_sharding,
+    }
 
 
 def oracle_sql():
