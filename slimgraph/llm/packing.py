@@ -23,6 +23,8 @@ OPEN_WINDOWS = 32
 END_ID = 1
 #: Leftover windows merged by one task in a round.
 MERGE_FAN = 20_000
+#: More moved windows than this are joined by shuffle, not broadcast.
+BROADCAST_WINDOWS = 1_000_000
 
 _PIECES = T.StructType([
     T.StructField("doc_id", T.LongType()), T.StructField("start", T.LongType()), T.StructField("length", T.LongType()),
@@ -168,7 +170,8 @@ def pack_documents(docs: DataFrame, tokenizer: str, window: int = WINDOW, open_w
             break
         left = written(left.join(step, "window").groupBy(F.col("into").alias("window")).agg(F.sum("fill").alias("fill")).where(F.col("fill") < window), "leftover")
         tasks = min(tasks - 1, max(1, -(-left.count() // MERGE_FAN)))
-    placed = pieces.join(moved, "window", "left")
+    # A few windows a task are moved: their number is checked, so that the tokens are not shuffled for them.
+    placed = pieces.join(F.broadcast(moved) if moved.count() <= BROADCAST_WINDOWS else moved, "window", "left")
     return placed.select(
         "doc_id", "start", "length", "tokens", "doc_tokens",
         F.coalesce("into", "window").alias("sequence_id"), (F.col("offset") + F.coalesce("shift", F.lit(0))).alias("offset"),
