@@ -8,7 +8,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Code points handled at once inside a Python worker; one longer text is handled alone.
@@ -39,9 +39,24 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Stands for a null id inside Python workers, where a column with nulls would turn to floats.
+NULL_ID = -(1 << 63)
+
+
+def id_in(name: str) -> Column:
+    return F.coalesce(F.col(name).cast("long"), F.lit(NULL_ID))
+
+
+def id_back(column: Column | str) -> Column:
+    """The id with NULL_ID as null again."""
+    c = F.col(column) if isinstance(column, str) else column
+    out = F.when(c != NULL_ID, c)
+    return out.alias(column) if isinstance(column, str) else out
+
+
 def text_columns(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id and text alone (null text: empty), whatever other columns the table has."""
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+    """doc_id (null: NULL_ID) and text (null: empty) alone, whatever other columns the table has."""
+    return docs.select(id_in(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
 
 
 def chunks(batches: Iterator[pd.DataFrame], column: str = "text", most: int = CHUNK_CHARS) -> Iterator[pd.DataFrame]:

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import chunks, text_columns, written
+from .common import chunks, id_back, text_columns, written
 
 WINDOW = 2048
 OPEN_WINDOWS = 32
@@ -55,13 +55,14 @@ class OpenWindows:
         return number, self.window - room
 
 
-class WordTokens:
-    """Ids of a text from the ids of its white-space words, kept for words seen lately.
+class WordTokens(dict):
+    """Ids of a text from the ids of its white-space words (as bytes), kept for words seen lately.
 
     For vocabularies whose pre-tokenizer never joins across white space and drops it, the ids of a
-    text are those of its words one after another."""
+    text are those of its words one after another. A word of Latin letters with closing marks is two
+    pre-tokens; its letters go to the model at once. All else takes the whole tokenizer."""
 
-    MOST = 1_000_000
+    MOST = 800_000
     #: Python takes these for white space, the tokenizer does not.
     _SEPARATORS = "\x1c\x1d\x1e\x1f"
     _WORD = re.compile(r"(?:\S|[\x1c-\x1f])+")
@@ -70,34 +71,52 @@ class WordTokens:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.seen, self.stems = Tokenizer.from_file(path), {}, {}
-
-    def _split(self, text: str) -> list[str]:
-        return self._WORD.findall(text) if any(c in text for c in self._SEPARATORS) else text.split()
-
-    def _learn(self, words: list[str]) -> None:
-        """A word of ASCII letters and its closing marks are separate pre-tokens, and case is dropped, so stems are encoded once."""
-        parts = {}
-        for w in words:
-            stem = w.rstrip(self._END)
-            parts[w] = (stem.lower(), w[len(stem) :]) if stem.isascii() and stem.isalpha() else (w, "")
-        fresh = list({p for pair in parts.values() for p in pair if p not in self.stems})
-        for at in range(0, len(fresh), 20_000):
-            some = fresh[at : at + 20_000]
-            for p, e in zip(some, self.tokenizer.encode_batch_fast(some, add_special_tokens=False), strict=True):
-                self.stems[p] = array("I", e.ids).tobytes()
-        for w, (stem, end) in parts.items():
-            self.seen[w] = self.stems[stem] + self.stems[end]
+        super().__init__()
+        self.tokenizer, self.stems = Tokenizer.from_file(path), {}
+        self.letters = self.tokenizer.model.tokenize
+
+    def _encoded(self, text: str) -> bytes:
+        return array("I", self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def _stem(self, text: str) -> bytes:
+        low = text.lower()
+        if low.isascii() and low.isalpha():
+            return array("I", [t.id for t in self.letters(low)]).tobytes()
+        if low.isalpha() and max(low) < "\u0250":
+            # The model reads bytes as characters: printable Latin-1 ones stand for themselves, others are moved up.
+            moved = "".join(chr(c) if 33 <= c < 127 or 161 <= c < 256 and c != 173 else _MOVED[c] for c in low.encode())
+            return array("I", [t.id for t in self.letters(moved)]).tobytes()
+        return self._encoded(text)
+
+    def __missing__(self, word: str) -> bytes:
+        stem = word.rstrip(self._END)
+        if stem != word and not stem.isalpha():
+            value = self._encoded(word)
+        else:
+            low = stem.lower() if stem.isascii() else stem
+            if (value := self.stems.get(low)) is None:
+                value = self.stems[low] = self._stem(low) if low else b""
+            if end := word[len(stem) :]:
+                if (tail := self.stems.get(end)) is None:
+                    tail = self.stems[end] = self._encoded(end)
+                value += tail
+        self[word] = value
+        return value
 
     def ids(self, texts: list[str]) -> list[np.ndarray]:
-        words = [self._split(t) for t in texts]
-        fresh = list({w for ws in words for w in ws if w not in self.seen})
-        if len(self.seen) + len(fresh) > self.MOST:
-            self.seen, self.stems = {}, {}
-            fresh = list({w for ws in words for w in ws})
-        self._learn(fresh)
-        get = self.seen.__getitem__
-        return [np.frombuffer(b"".join(map(get, ws)), np.uint32) for ws in words]
+        if len(self) > self.MOST:
+            self.clear()
+            self.stems.clear()
+        get = self.__getitem__
+        out = []
+        for t in texts:
+            words = self._WORD.findall(t) if any(c in t for c in self._SEPARATORS) else t.split()
+            out.append(np.frombuffer(b"".join(map(get, words)), np.uint32))
+        return out
+
+
+#: Byte-level vocabularies show the bytes that are not printable in Latin-1 as the code points from 256 on, in order.
+_MOVED = {c: chr(256 + i) for i, c in enumerate(c for c in range(256) if not (33 <= c < 127 or 161 <= c < 173 or 174 <= c < 256))}
 
 
 @lru_cache(maxsize=1)
@@ -173,7 +192,7 @@ def pack_documents(docs: DataFrame, tokenizer: str, window: int = WINDOW, open_w
     # A few windows a task are moved: their number is checked, so that the tokens are not shuffled for them.
     placed = pieces.join(F.broadcast(moved) if moved.count() <= BROADCAST_WINDOWS else moved, "window", "left")
     return placed.select(
-        "doc_id", "start", "length", "tokens", "doc_tokens",
+        id_back("doc_id"), "start", "length", "tokens", "doc_tokens",
         F.coalesce("into", "window").alias("sequence_id"), (F.col("offset") + F.coalesce("shift", F.lit(0))).alias("offset"),
     )
 
