@@ -18,14 +18,14 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WordHash, chunks, splitmix, written
+from .common import WordHash, chunks, id_back, id_in, splitmix, written
 
 ORDER = 5
 BITS = 12
 ALPHABET = 1 << BITS
 END = 1
 #: Entries (12 bytes each) up to which the model is broadcast; a larger one is joined.
-MODEL_ENTRIES = 16_000_000
+MODEL_ENTRIES = 8_000_000
 #: Distinct words that a counting task holds before it emits their n-grams.
 HELD_WORDS = 250_000
 #: Band: quartiles of a language's documents, widened by this many interquartile ranges on either side.
@@ -152,6 +152,27 @@ def entry_hash(lang: str, order: int, key: np.ndarray) -> np.ndarray:
     return splitmix(splitmix(key.astype(np.uint64)) ^ salt)
 
 
+def _hashed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for frame in batches:
+        for (lang, order), g in frame.groupby(["lang", "order"]):
+            yield pd.DataFrame({"hash": entry_hash(lang, int(order), g["key"].to_numpy()).astype(np.int64), "value": g["value"].to_numpy(np.float32)})
+
+
+def _as_arrays(key, frame: pd.DataFrame) -> pd.DataFrame:
+    h = frame["hash"].to_numpy().astype(np.uint64)
+    order = np.argsort(h)
+    return pd.DataFrame({"part": [key[0]], "hashes": [h[order].tobytes()], "vals": [frame["value"].to_numpy(np.float32)[order].tobytes()]})
+
+
+def _sorted_arrays(entries: DataFrame, value: str) -> tuple[np.ndarray, np.ndarray]:
+    """Ranges of the hash are sorted in a task each, and come to the driver as bytes."""
+    rows = entries.select("lang", "order", "key", F.col(value).cast("float").alias("value")).mapInPandas(_hashed, "hash long, value float")
+    # The top hex digit of the unsigned hash: 16 ranges in order.
+    parts = rows.withColumn("part", F.shiftrightunsigned("hash", 60)).groupBy("part").applyInPandas(_as_arrays, "part long, hashes binary, vals binary")
+    got = sorted(parts.collect(), key=lambda r: r["part"])
+    return np.frombuffer(b"".join(r["hashes"] for r in got), np.uint64), np.frombuffer(b"".join(r["vals"] for r in got), np.float32)
+
+
 @dataclass
 class HashArrays:
     """Sorted 64-bit hashes of (language, order, n-gram) and their values; the whole model in four arrays."""
@@ -162,16 +183,9 @@ class HashArrays:
     logw: np.ndarray
 
     @staticmethod
-    def of(probabilities: pd.DataFrame, weights: pd.DataFrame) -> HashArrays:
-        def pair(frame: pd.DataFrame, value: str):
-            if not len(frame):
-                return np.zeros(0, np.uint64), np.zeros(0, np.float32)
-            h = np.concatenate([entry_hash(lang, k, g["key"].to_numpy()) for (lang, k), g in frame.groupby(["lang", "order"])])
-            v = np.concatenate([g[value].to_numpy(np.float32) for _, g in frame.groupby(["lang", "order"])])
-            order = np.argsort(h)
-            return h[order], v[order]
-
-        return HashArrays(*pair(probabilities, "logp"), *pair(weights, "logw"))
+    def of(probabilities: DataFrame, weights: DataFrame) -> HashArrays:
+        """Sorted on the executors; the driver gets 12 bytes an entry."""
+        return HashArrays(*_sorted_arrays(probabilities, "logp"), *_sorted_arrays(weights, "logw"))
 
     @staticmethod
     def _find(hashes: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -301,10 +315,10 @@ def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", l
     Null texts have no words, null languages are 'und'. Repeated rows are judged each for itself
     and all are counted. An empty table gives no rows. Extra columns are ignored."""
     spark = docs.sparkSession
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.coalesce(F.col(lang), F.lit("und")).alias("lang"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+    rows = docs.select(id_in(doc_id).alias("doc_id"), F.coalesce(F.col(lang), F.lit("und")).alias("lang"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     probabilities, weights = estimate(count_grams(rows))
     if probabilities.count() + weights.count() <= model_entries:
-        model = spark.sparkContext.broadcast(HashArrays.of(probabilities.toPandas(), weights.toPandas()))
+        model = spark.sparkContext.broadcast(HashArrays.of(probabilities, weights))
         measured = rows.mapInPandas(_measure(model), _BASE + ", logp double")
     else:
         numbered = written(rows.withColumn("row", F.monotonically_increasing_id()), "numbered")
@@ -313,7 +327,7 @@ def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", l
         measured = base.join(numbered.select("row", "doc_id"), "row").withColumn("logp", F.coalesce("logp", F.lit(0.0)))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     measured = measured.withColumn("base_failed", failed).withColumn("nll", F.when(F.col("n_words") > 0, -F.col("logp") / (F.col("word_chars") + F.col("n_words"))))
-    measured = written(measured.drop("logp"), "measured")
+    measured = written(measured.drop("logp").withColumn("doc_id", id_back("doc_id")), "measured")
     good = measured.where(~F.col("base_failed"))
     # Grouping sets: a band for each language, and one (lang null) for all.
     quart = F.percentile_approx("nll", [0.25, 0.75], 10_000)
