@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, packing, perplexity, sharding, urlfilter, warc
+from . import ann, mixing, packing, perplexity, setjoin, sharding, urlfilter, warc, wordpiece
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -22,6 +22,20 @@ def op2_perplexity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return perplexity.digest(perplexity.judge_quality(table(spark, sf_dir, "documents")))
 
 
+def op3_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return setjoin.jaccard_components(table(spark, sf_dir, "documents"))
+
+
+def op4_wordpiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from slimgraph import _tokenizer_assets
+
+    return wordpiece.count_pieces(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op8_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.nearest(table(spark, sf_dir, "embeddings"))
+
+
 def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.digest(warc.round_trip(table(spark, sf_dir, "pages")))
 
@@ -54,7 +68,7 @@ def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries():
     return {
-        "op1_packing": op1_packing, "op2_perplexity": op2_perplexity, "op5_warc": op5_warc, "op6_url_filter": op6_url_filter, "op9_mixing": op9_mixing, "op10_sharding": op10_sharding,
+        "op1_packing": op1_packing, "op2_perplexity": op2_perplexity, "op3_jaccard": op3_jaccard, "op4_wordpiece": op4_wordpiece, "op5_warc": op5_warc, "op8_neighbours": op8_neighbours, "op6_url_filter": op6_url_filter, "op9_mixing": op9_mixing, "op10_sharding": op10_sharding,
     }
 
 
