@@ -54,9 +54,9 @@ def id_back(column: Column | str) -> Column:
     return out.alias(column) if isinstance(column, str) else out
 
 
-def text_columns(docs: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id (null: NULL_ID) and text (null: empty) alone, whatever other columns the table has."""
-    return docs.select(id_in(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
+def text_columns(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id (null: NULL_ID) and text (null: empty), and the columns in keep, whatever other columns the table has."""
+    return docs.select(id_in(doc_id).alias("doc_id"), F.coalesce(F.col(text), F.lit("")).alias("text"), *keep)
 
 
 def chunks(batches: Iterator[pd.DataFrame], column: str = "text", most: int = CHUNK_CHARS) -> Iterator[pd.DataFrame]:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ann, mixing, packing, perplexity, setjoin, sharding, urlfilter, warc, wordpiece
+from . import ann, disclosure, mixing, packing, perplexity, setjoin, sharding, urlfilter, warc, wordpiece
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -32,6 +32,10 @@ def op4_wordpiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return wordpiece.count_pieces(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op7_disclosure(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return disclosure.digest(disclosure.remove_personal_data(table(spark, sf_dir, "documents")))
+
+
 def op8_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann.nearest(table(spark, sf_dir, "embeddings"))
 
@@ -68,7 +72,7 @@ def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries():
     return {
-        "op1_packing": op1_packing, "op2_perplexity": op2_perplexity, "op3_jaccard": op3_jaccard, "op4_wordpiece": op4_wordpiece, "op5_warc": op5_warc, "op8_neighbours": op8_neighbours, "op6_url_filter": op6_url_filter, "op9_mixing": op9_mixing, "op10_sharding": op10_sharding,
+        "op1_packing": op1_packing, "op2_perplexity": op2_perplexity, "op3_jaccard": op3_jaccard, "op4_wordpiece": op4_wordpiece, "op5_warc": op5_warc, "op7_disclosure": op7_disclosure, "op8_neighbours": op8_neighbours, "op6_url_filter": op6_url_filter, "op9_mixing": op9_mixing, "op10_sharding": op10_sharding,
     }
 
 
