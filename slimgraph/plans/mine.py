@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 
 from ..model.graph import LabeledGraph
+from ..operators.colocated import choose, grow_colocated
 from ..operators.grow import MiningResult, grow
 from ..operators.paths import PathTables, lengths_of, with_support
 from .request import MiningRequest
@@ -15,11 +16,8 @@ def one_length(graph: LabeledGraph, backbones: DataFrame, request: MiningRequest
     from dataclasses import replace
 
     exact = replace(request, length=length, l_min=None, l_max=None, longest=False)
-    if request.engine == "colocated":
-        from ..operators.colocated import grow_colocated
-
-        return grow_colocated(graph, backbones, exact, metrics)
-    return grow(graph, backbones, exact, metrics)
+    engine = choose(backbones, exact) if request.engine == "auto" else request.engine
+    return (grow_colocated if engine == "colocated" else grow)(graph, backbones, exact, metrics)
 
 
 def mine(graph: LabeledGraph, request: MiningRequest) -> MiningResult:
