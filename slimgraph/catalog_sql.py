@@ -91,5 +91,5 @@ def twigs(name: str, length: int, sigma: int) -> str:
             where not ({one_bad('s')} or {one_bad('t')} or {pair_bad('s', 't')} or {pair_bad('t', 's')})),
         every as (select * from zero union all select * from one union all select * from two),
         turned as (select gid, code, labs, split_part(code, '|', 2) as tw from every),
-        named as (select gid, case when labs = list_reverse(labs) then least(code, array_to_string(labs, ' ') || '|' || array_to_string(list_sort(list_transform(list_filter(string_split(tw, ' '), x -> x <> ''), x -> lpad(({length} - split_part(x, ':', 1)::int)::varchar, 2, '0') || ':' || split_part(x, ':', 2))), ' ')) else code end as code from turned)
+        named as (select gid, case when labs = list_reverse(labs) then least(code, array_to_string(labs, ' ') || '|' || array_to_string(list_sort(list_transform(list_filter(string_split(tw, ' '), lambda x: x <> ''), lambda x: lpad(({length} - split_part(x, ':', 1)::int)::varchar, 2, '0') || ':' || split_part(x, ':', 2))), ' ')) else code end as code from turned)
         select code, count(distinct gid) as support from named group by 1 having count(distinct gid) >= {sigma}"""
