@@ -165,7 +165,7 @@ def _index_sql(manifest: bool) -> str:
     parts = [f"select {n} as len, * from ({catalog_sql.summary('sup', n)}) where min_image >= 5" for n in (2, 3, 4)]
     every = " union all ".join(parts)
     if manifest:
-        return f"select len, 5 as sigma, 'min_image' as support, count(*) as backbones, sum(embeddings)::bigint as embeddings from ({every}) group by len"
+        return f"select n.len, 5 as sigma, 'min_image' as support, count(code) as backbones, coalesce(sum(embeddings), 0)::bigint as embeddings from (values (2), (3), (4)) as n(len) left join ({every}) e on e.len = n.len group by 1"
     return f"select request, len, code, embeddings from ({every}) join (values ('short', 2, 3), ('long', 3, 4)) as r(request, l1, l2) on len between l1 and l2"
 
 

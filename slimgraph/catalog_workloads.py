@@ -21,6 +21,8 @@ SETS = {1: (500, 80, 2, 5, 2), 2: (500, 80, 4, 5, 2), 3: (1000, 240, 2, 5, 20),
 #: Vertices and diameter of ten patterns of falling skinniness.
 VARIED = [(60, 50), (60, 45), (60, 40), (60, 35), (60, 30), (20, 8), (30, 8), (40, 8), (50, 8), (60, 8)]
 LONG, SHORT = (40, 18), (3, 2)
+#: Graphs up to so many edges are sent to the tasks that grow whole patterns.
+SMALL_GRAPH = 500_000
 
 
 def planted_set(spark: SparkSession, sf_dir: str, k: int) -> tuple[LabeledGraph, dict]:
@@ -30,15 +32,9 @@ def planted_set(spark: SparkSession, sf_dir: str, k: int) -> tuple[LabeledGraph,
     return graph, {i: p for i, p in patterns.items() if i < 100}
 
 
-def longest_patterns(graph: LabeledGraph, least: int, sigma: int = 2, support: Support = Support.MIN_IMAGE, emit: str = "maximal", max_edges: int | None = None):
-    """Frequent backbones of at least `least` edges, grown without a bound on width in the order of their length; largest results.
-
-    Twigs of a frequent long backbone are themselves frequent edges, and copies of a planted pattern share all of
-    them, so growth by closed steps would pass 2 ** twigs sub-patterns. grow_whole takes, for each backbone, all extensions that keep
-    the set of embeddings, at once."""
-    tables = PathTables(graph, sigma, support, True)
-    found = mine_backbones(graph, MiningRequest(l_min=least, sigma=sigma, support=support), tables=tables)
-    return found
+def longest_patterns(graph: LabeledGraph, least: int, sigma: int = 2, support: Support = Support.MIN_IMAGE) -> DataFrame:
+    """Embeddings of frequent backbones of at least `least` edges; grow_whole makes patterns of them."""
+    return mine_backbones(graph, MiningRequest(l_min=least, sigma=sigma, support=support), tables=PathTables(graph, sigma, support, True))
 
 
 def grow_whole(graph: LabeledGraph, backbones: DataFrame, sigma: int = 2) -> DataFrame:
@@ -48,14 +44,19 @@ def grow_whole(graph: LabeledGraph, backbones: DataFrame, sigma: int = 2) -> Dat
     unused neighbour with that label at that position and the backbone stays canonical."""
     import pandas as pd
 
-    arcs = graph.arcs().groupBy("gid", "src").agg(F.collect_list(F.struct("dst", F.col("dlabel").alias("label"))).alias("next"))
+    from .operators.colocated import surroundings
+
     width = backbones.agg(F.coalesce(F.max("len"), F.lit(0))).head()[0] // 2
-    own = backbones.select("len", "lcodes", "gid", "vids").withColumn("eid", F.xxhash64("gid", "vids"))
-    near = own.select("eid", "gid", F.explode("vids").alias("src")).distinct()
-    hops = arcs.select("gid", "src", F.explode("next.dst").alias("dst"))
-    for _ in range(width):
-        near = near.unionByName(near.join(hops, ["gid", "src"]).select("eid", "gid", F.col("dst").alias("src"))).distinct()
-    around = near.join(arcs, ["gid", "src"]).groupBy("eid").agg(F.collect_list(F.struct("src", "next")).alias("around"))
+    edges = graph.edges.count()
+    if edges <= SMALL_GRAPH:
+        # A small graph goes to the tasks whole.
+        near: dict = {}
+        for r in graph.arcs().select("gid", "src", "dst", "dlabel").toLocalIterator():
+            near.setdefault((r["gid"], r["src"]), []).append((r["dlabel"], r["dst"]))
+        sent = graph.vertices.sparkSession.sparkContext.broadcast({k: sorted(v) for k, v in near.items()})
+        own = backbones.select("lcodes", "gid", "vids")
+    else:
+        sent, own = None, surroundings(graph, backbones, width)
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         from .model.pattern import GrowthState, pattern_code
@@ -63,13 +64,21 @@ def grow_whole(graph: LabeledGraph, backbones: DataFrame, sigma: int = 2) -> Dat
         labels = list(frame["lcodes"].iloc[0])
         state = GrowthState.backbone(labels)
         maps = [list(v) for v in frame["vids"]]
-        nexts = [{a["src"]: sorted((x["label"], x["dst"]) for x in a["next"]) for a in around_} for around_ in frame["around"]]
+        if sent is not None:
+            look = [lambda v, g=g: sent.value.get((g, v), []) for g in frame["gid"]]
+        else:
+            look = []
+            for around in frame["around"]:
+                own_near: dict = {}
+                for x in around:
+                    own_near.setdefault(x["src"], []).append((x["label"], x["dst"]))
+                look.append(lambda v, m=own_near: sorted(m.get(v, [])))
         at = 0
         while at < state.pattern.n:
             options = []
-            for m, near_ in zip(maps, nexts, strict=True):
+            for m, at_ in zip(maps, look, strict=True):
                 free: dict = {}
-                for label, dst in near_.get(m[at], []):
+                for label, dst in at_(m[at]):
                     if dst not in m:
                         free.setdefault(label, []).append(dst)
                 options.append(free)
@@ -87,7 +96,7 @@ def grow_whole(graph: LabeledGraph, backbones: DataFrame, sigma: int = 2) -> Dat
         p = state.pattern
         return pd.DataFrame([(pattern_code(p), state.length, p.n, len(p.edges), len(maps))], columns=["code", "l", "n_v", "n_e", "support"])
 
-    return own.join(around, "eid").groupBy("lcodes").applyInPandas(run, "code string, l int, n_v int, n_e int, support long")
+    return own.groupBy("lcodes").applyInPandas(run, "code string, l int, n_v int, n_e int, support long")
 
 
 def _whole(graph: LabeledGraph, least: int, sigma: int = 2, support: Support = Support.MIN_IMAGE) -> DataFrame:

@@ -17,8 +17,8 @@ from ..model.pattern import GrowthState, orbits, pattern_code, text_code
 from ..plans.request import MiningRequest, Support
 from ..plans.runtime import Metrics, materialise
 
-#: Embeddings of one backbone, and edges around them, that a task may hold.
-GROUP_EMBEDDINGS, GROUP_EDGES = 50_000, 2_000_000
+#: Embeddings of one backbone that a task may hold.
+GROUP_EMBEDDINGS = 50_000
 
 
 def surroundings(graph: LabeledGraph, backbones: DataFrame, width: int) -> DataFrame:
@@ -39,7 +39,8 @@ def surroundings(graph: LabeledGraph, backbones: DataFrame, width: int) -> DataF
 def choose(backbones: DataFrame, request: MiningRequest) -> str:
     """'colocated' if every backbone's embeddings fit in a task, else 'dataflow'."""
     most = backbones.groupBy("lcodes").agg(F.count("*").alias("n")).agg(F.max("n")).head()[0] or 0
-    return "colocated" if most <= GROUP_EMBEDDINGS and (request.delta or 0) <= 3 and request.delta is not None else "dataflow"
+    width = request.delta if request.delta is not None else request.length
+    return "colocated" if most <= GROUP_EMBEDDINGS and width <= 6 else "dataflow"
 
 
 class _Group:
