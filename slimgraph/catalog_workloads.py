@@ -63,6 +63,9 @@ def grow_whole(graph: LabeledGraph, backbones: DataFrame, sigma: int = 2) -> Dat
 
         labels = list(frame["lcodes"].iloc[0])
         state = GrowthState.backbone(labels)
+        frame = frame.iloc[_disjoint([(g, tuple(v)) for g, v in zip(frame["gid"], frame["vids"], strict=True)])]
+        if len(frame) < sigma:
+            return pd.DataFrame([], columns=["code", "l", "n_v", "n_e", "support"])
         maps = [list(v) for v in frame["vids"]]
         if sent is not None:
             look = [lambda v, g=g: sent.value.get((g, v), []) for g in frame["gid"]]
@@ -82,10 +85,17 @@ def grow_whole(graph: LabeledGraph, backbones: DataFrame, sigma: int = 2) -> Dat
                     if dst not in m:
                         free.setdefault(label, []).append(dst)
                 options.append(free)
-            moved = False
+            moved, ways = False, []
             for label in sorted(set.intersection(*(set(o) for o in options))):
+                for x in options[0][label]:
+                    picks, worth = [x], []
+                    for i in range(1, len(maps)):
+                        size, y = max((_common(look[0], x, set(maps[0]), look[i], y, set(maps[i]), 6), y) for y in options[i][label])
+                        picks.append(y)
+                        worth.append(size)
+                    ways.append((-min(worth, default=1), label, picks))
+            for _, label, picks in sorted(ways):
                 new = state.forward(at, label)
-                picks = [o[label][0] for o in options]
                 if len(set(zip(frame["gid"], picks, strict=True))) == len(picks) and new.passes_published((state.pattern.n, at), True):
                     state, moved = new, True
                     for m, x in zip(maps, picks, strict=True):
@@ -99,6 +109,34 @@ def grow_whole(graph: LabeledGraph, backbones: DataFrame, sigma: int = 2) -> Dat
     return own.groupBy("lcodes").applyInPandas(run, "code string, l int, n_v int, n_e int, support long")
 
 
+def _disjoint(embeddings: list[tuple]) -> list[int]:
+    """Indices of embeddings that share no vertex, taken in the order of their ids."""
+    taken, out = set(), []
+    for i in sorted(range(len(embeddings)), key=embeddings.__getitem__):
+        gid, vids = embeddings[i]
+        if not any((gid, v) in taken for v in vids):
+            taken.update((gid, v) for v in vids)
+            out.append(i)
+    return out
+
+
+def _common(near_a, x, used_a: set, near_b, y, used_b: set, depth: int) -> int:
+    """Size of a common labelled tree that hangs at x in one embedding and at y in another, outside what is used."""
+    if not depth:
+        return 1
+    used_a, used_b, total = used_a | {x}, used_b | {y}, 1
+    left: dict = {}
+    for label, v in near_b(y):
+        if v not in used_b:
+            left.setdefault(label, []).append(v)
+    for label, u in near_a(x):
+        if u not in used_a and left.get(label):
+            size, v = max((_common(near_a, u, used_a, near_b, w, used_b, depth - 1), w) for w in left[label])
+            left[label].remove(v)
+            total += size
+    return total
+
+
 def _whole(graph: LabeledGraph, least: int, sigma: int = 2, support: Support = Support.MIN_IMAGE) -> DataFrame:
     found = longest_patterns(graph, least, sigma, support)
     return grow_whole(graph, found, sigma).dropDuplicates(["code"])
