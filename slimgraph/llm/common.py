@@ -12,7 +12,11 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Code points handled at once inside a Python worker; one longer text is handled alone.
-CHUNK_CHARS = 4_000_000
+CHUNK_CHARS = 2_000_000
+
+#: Texts in one Arrow batch while a table is written: whole texts are large rows.
+BATCH_ROWS = 1000
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
 
 _fallback: dict[str, str] = {}
 
@@ -34,9 +38,14 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     """Cut the lineage: write df as Parquet to the shared folder and read it back.
 
     The table outlives the call because lazily evaluated results read it."""
-    path = new_path(df.sparkSession, tag)
-    df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    spark, path = df.sparkSession, new_path(df.sparkSession, tag)
+    rows = spark.conf.get(_BATCH)
+    spark.conf.set(_BATCH, str(min(int(rows), BATCH_ROWS) if int(rows) > 0 else BATCH_ROWS))
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(_BATCH, rows)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 #: Stands for a null id inside Python workers, where a column with nulls would turn to floats.
@@ -82,7 +91,7 @@ def splitmix(x: np.ndarray) -> np.ndarray:
 class WordHash(dict):
     """word (bytes) -> 64-bit hash, kept for words seen lately; bounded in size."""
 
-    MOST = 1_000_000
+    MOST = 300_000
 
     def __missing__(self, word: bytes) -> int:
         import xxhash
