@@ -18,11 +18,17 @@ from .components import connected_components
 PERCENT, SHINGLE = 85, 4
 #: Sets above this size are never light; the boundary is chosen by cost at or below it.
 MOST_LIGHT = 16
-#: One in so many documents is looked at to find the shingles that many documents share. Which ones
-#: are found sets the order of inverted lists, so the work and never the result.
-SAMPLE_EVERY, COMMON_IN_SAMPLE, COMMON_SHINGLES = 8, 4, 1_000_000
+#: Shingles found in more prefixes than this go to the end of the order, the most frequent so many of them. The
+#: order sets the work, never the result.
+CROWDED, COMMON_SHINGLES = 24, 1_000_000
 #: Buckets of a set's signature, which bounds an overlap from above.
 SIGNATURE = 64
+#: A bucket with this count may hold more.
+FULL = 65535
+#: Longer lists do not pair their members but go on to what these have beyond the list's smallest set.
+LONG_LIST = 32
+#: Sets in a block of a long list: two blocks meet in a task.
+CELL_BLOCK = 512
 #: More ids than this are matched to texts by a shuffled join, not a broadcast.
 BROADCAST_IDS = 2_000_000
 
@@ -48,71 +54,121 @@ def prefix_length(n: int, percent: int = PERCENT) -> int:
     return n - -(-percent * n // 100) + 1
 
 
-def shingle_sets(texts: list[str], hashes: WordHash, k: int = SHINGLE) -> list[np.ndarray]:
-    """Sorted distinct 64-bit hashes of the k-word shingles; a shorter text is one shingle, an empty one none."""
-    out = []
-    for text in texts:
-        words = hashes.of(text.encode().lower().split())
-        n = len(words)
-        if not n:
-            out.append(words)
-            continue
-        width = min(k, n)
-        with np.errstate(over="ignore"):
-            h = np.full(n - width + 1, width, np.uint64)
-            for i in range(width):
-                h = h * np.uint64(0x9E3779B97F4A7C15) + words[i : i + len(h)]
-        out.append(np.unique(splitmix(h)))
-    return out
+def shingle_sets(texts: list[str], hashes: WordHash, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct 64-bit hashes of the k-word shingles of all texts, sorted within each, and where each text's begin.
 
+    A text of fewer words is one shingle, one without words has none."""
+    words = [t.encode().lower().split() for t in texts]
+    n = np.fromiter(map(len, words), np.int64, len(words))
+    flat = hashes.of([w for ws in words for w in ws])
+    first = np.concatenate([[0], np.cumsum(n)])
+    h = np.full(max(0, len(flat) - k + 1), k, np.uint64)
+    with np.errstate(over="ignore"):
+        for i in range(k):
+            h = h * _MULTIPLIER + flat[i : i + len(h)]
+        h = splitmix(h)
+        parts, size = [], np.zeros(len(n) + 1, np.int64)
+        for d in range(len(n)):
+            if n[d] >= k:
+                own = h[first[d] : first[d] + n[d] - k + 1]
+                own.sort()
+                own = own[np.concatenate([_TRUE, own[1:] != own[:-1]])]
+            elif n[d]:
+                one = np.full(1, n[d], np.uint64)
+                for w in flat[first[d] : first[d + 1]]:
+                    one = one * _MULTIPLIER + w
+                own = splitmix(one)
+            else:
+                continue
+            parts.append(own)
+            size[d + 1] = len(own)
+    return np.concatenate(parts) if parts else np.zeros(0, np.uint64), np.cumsum(size)
+
+
+_MULTIPLIER, _TRUE = np.uint64(0x9E3779B97F4A7C15), np.ones(1, bool)
+
+
+def _sums(values: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """Sum of each text's values, modulo 2**64."""
+    with np.errstate(over="ignore"):
+        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(values, dtype=np.uint64)])
+        return (total[starts[1:]] - total[starts[:-1]]).astype(np.int64)
+
+
+def signatures(values: np.ndarray, starts: np.ndarray) -> list[bytes]:
+    """How many elements of each set fall into each of 64 buckets, two bytes each."""
+    docs = len(starts) - 1
+    row = np.repeat(np.arange(docs), np.diff(starts))
+    held = np.bincount(row * SIGNATURE + (values >> np.uint64(58)).astype(np.int64), minlength=docs * SIGNATURE)
+    body = np.minimum(held, FULL).astype("<u2").tobytes()
+    return [body[i : i + 2 * SIGNATURE] for i in range(0, len(body), 2 * SIGNATURE)]
 
-def _profile(k: int, sample_every: int):
-    """Per document: set size and a 128-bit fingerprint of the set; doc_id null: a shingle seen in sampled documents."""
+
+def _profile(k: int, percent: int):
+    """Per document: set size, a 128-bit fingerprint of the set and its signature; and, with n alone, a row for each element of its prefix by hash."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         hashes = WordHash()
-        names = ["doc_id", "n", "f1", "f2", "shingle", "seen"]
         for batch in chunks(batches):
-            sets = shingle_sets(batch["text"].tolist(), hashes, k)
-            ids = batch["doc_id"].to_numpy()
-            with np.errstate(over="ignore"):
-                f1 = np.array([s.sum(dtype=np.uint64) for s in sets], np.uint64)
-                f2 = np.array([splitmix(s).sum(dtype=np.uint64) for s in sets], np.uint64)
-            size = [len(s) for s in sets]
-            yield pd.DataFrame({"doc_id": ids, "n": size, "f1": f1.astype(np.int64), "f2": f2.astype(np.int64), "shingle": None, "seen": None})
-            some = [s for s, i in zip(sets, ids, strict=True) if splitmix(np.array([i]).astype(np.uint64))[0] % np.uint64(sample_every) == 0]
-            if some:
-                value, seen = np.unique(np.concatenate(some), return_counts=True)
-                yield pd.DataFrame({"doc_id": None, "n": None, "f1": None, "f2": None, "shingle": value.astype(np.int64), "seen": seen}, columns=names)
+            values, starts = shingle_sets(batch["text"].tolist(), hashes, k)
+            ids, size = batch["doc_id"].to_numpy(), np.diff(starts)
+            f1, f2, sign = _sums(values, starts), _sums(splitmix(values), starts), signatures(values, starts)
+            yield pd.DataFrame({"doc_id": ids, "n": size, "f1": f1, "f2": f2, "signature": sign, "key": None})
+            place = np.arange(len(values)) - np.repeat(starts[:-1], size)
+            first = place < np.repeat(size + 1 + (-percent * size // 100), size)
+            yield pd.DataFrame({"doc_id": np.repeat(ids, size)[first], "n": np.repeat(size, size)[first], "f1": None, "f2": None, "signature": None, "key": values[first].astype(np.int64)})
 
     return run
 
 
-def _lists(k: int, percent: int, boundary: int, common):
-    """Rows of the join for one set each: its prefix in the order (not common, hash), or its subset keys if light."""
-
+def _light_keys(k: int, percent: int, boundary: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        often, hashes = common.value, WordHash()
+        hashes = WordHash()
         for batch in chunks(batches):
-            light, heavy = [], []
-            for doc, s in zip(batch["doc_id"], shingle_sets(batch["text"].tolist(), hashes, k), strict=True):
-                n = len(s)
+            rows = []
+            values, starts = shingle_sets(batch["text"].tolist(), hashes, k)
+            for doc, a, b in zip(batch["doc_id"], starts[:-1], starts[1:], strict=True):
+                n = int(b - a)
                 if n <= boundary:
                     for other, size in light_partners(n, boundary, percent):
-                        light += [(value, doc, n, int(n != other)) for value in subset_keys(s, min(n, other), max(n, other), size)]
-                if n and 100 * n >= percent * (boundary + 1):
-                    at = np.searchsorted(often, s)
-                    shared = often[np.minimum(at, len(often) - 1)] == s if len(often) else np.zeros(n, bool)
-                    heavy.append((np.concatenate([s[~shared], s[shared]])[: prefix_length(n, percent)], doc, n))
-            yield pd.DataFrame(light, columns=["key", "doc_id", "n", "side"]).assign(kind=0)
-            if heavy:
-                times = [len(x) for x, _, _ in heavy]
-                key = np.concatenate([x for x, _, _ in heavy]).astype(np.int64)
-                yield pd.DataFrame({"kind": 1, "key": key, "doc_id": np.repeat([d for _, d, _ in heavy], times), "n": np.repeat([n for _, _, n in heavy], times), "side": 0})
+                        rows += [(value, doc, n, int(n != other)) for value in subset_keys(values[a:b], min(n, other), max(n, other), size)]
+            yield pd.DataFrame(rows, columns=["key", "doc_id", "n", "side"])
+
+    return run
+
+
+def _prefixes(k: int, percent: int, common):
+    """(key, doc_id, n) for the prefix of each set in the order (common or not, hash)."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        often, hashes = common.value, WordHash()
+        for batch in chunks(batches):
+            values, starts = shingle_sets(batch["text"].tolist(), hashes, k)
+            size = np.diff(starts)
+            parts = [prefix(values[a:b], often, prefix_length(int(b - a), percent)) for a, b in zip(starts[:-1], starts[1:], strict=True)]
+            times = [len(x) for x in parts]
+            key = np.concatenate(parts).astype(np.int64) if parts else np.zeros(0, np.int64)
+            yield pd.DataFrame({"key": key, "doc_id": np.repeat(batch["doc_id"].to_numpy(), times), "n": np.repeat(size, times)})
 
     return run
 
 
+def prefix(s: np.ndarray, often: np.ndarray, size: int) -> np.ndarray:
+    """The first elements in the order (common or not, hash); s and often are sorted."""
+
+    def common(part: np.ndarray) -> np.ndarray:
+        return often[np.minimum(np.searchsorted(often, part), len(often) - 1)] == part
+
+    if not len(often):
+        return s[:size]
+    head = s[: 2 * size]
+    rare = head[~common(head)]
+    if len(rare) < size:
+        shared = common(s)
+        rare = np.concatenate([s[~shared], s[shared]])
+    return rare[:size]
+
+
 def subset_keys(s: np.ndarray, small: int, large: int, size: int) -> list[int]:
     """A key for each subset of `size` elements, good between sets of sizes small and large only."""
     salt = np.uint64(small * 1000 + large)
@@ -140,12 +196,8 @@ def _sets(k: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         hashes = WordHash()
         for batch in chunks(batches):
-            sets = shingle_sets(batch["text"].tolist(), hashes, k)
-            rows = []
-            for s in sets:
-                held = np.bincount((s >> np.uint64(58)).astype(np.int64), minlength=SIGNATURE).astype("<u4")
-                rows.append((s.tobytes(), held.tobytes()))
-            yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "n": [len(s) for s in sets], "elements": [r[0] for r in rows], "signature": [r[1] for r in rows]})
+            values, starts = shingle_sets(batch["text"].tolist(), hashes, k)
+            yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "elements": [values[a:b].tobytes() for a, b in zip(starts[:-1], starts[1:], strict=True)]})
 
     return run
 
@@ -156,10 +208,11 @@ def _possible(percent: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             if len(batch):
-                a = np.frombuffer(b"".join(batch["sa"]), "<u4").reshape(len(batch), -1)
-                b = np.frombuffer(b"".join(batch["sb"]), "<u4").reshape(len(batch), -1)
+                a = np.frombuffer(b"".join(batch["x"]), "<u2").reshape(len(batch), -1)
+                b = np.frombuffer(b"".join(batch["y"]), "<u2").reshape(len(batch), -1)
                 total = a.sum(axis=1, dtype=np.int64) + b.sum(axis=1, dtype=np.int64)
-                yield batch.loc[(100 + percent) * np.minimum(a, b).sum(axis=1, dtype=np.int64) >= percent * total, ["a", "b"]]
+                fits = (100 + percent) * np.minimum(a, b).sum(axis=1, dtype=np.int64) >= percent * total
+                yield batch.loc[fits | (a == FULL).any(axis=1) | (b == FULL).any(axis=1), ["a", "b"]]
 
     return run
 
@@ -168,7 +221,7 @@ def _linked(percent: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             keep = []
-            for x, y in zip(batch["ea"], batch["eb"], strict=True):
+            for x, y in zip(batch["x"], batch["y"], strict=True):
                 x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
                 same = len(np.intersect1d(x, y, assume_unique=True))
                 keep.append(100 * same >= percent * (len(x) + len(y) - same))
@@ -177,6 +230,65 @@ def _linked(percent: int):
     return run
 
 
+def _beyond(percent: int, common):
+    """(list's smallest set a, member b) -> the prefix of b's elements that a does not have.
+
+    With a partner no smaller than a, b needs `need` common elements outside a; so the first of them, in
+    the common order, can be met without the last need - 1."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        often = common.value
+        for batch in batches:
+            keys, ids, sizes = [], [], []
+            for b, x, y in zip(batch["b"], batch["x"], batch["y"], strict=True):
+                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                rest = np.setdiff1d(y, x, assume_unique=True)
+                need = max(1, overlap_needed(len(x), len(y), percent) - (len(y) - len(rest)), -(-percent * len(y) // 100) - (len(y) - len(rest)))
+                if len(rest) >= need:
+                    some = prefix(rest, often, len(rest) - need + 1)
+                    keys.append(some.astype(np.int64))
+                    ids += [b] * len(some)
+                    sizes += [len(y)] * len(some)
+            yield pd.DataFrame({"key": np.concatenate(keys) if keys else np.zeros(0, np.int64), "doc_id": ids, "n": sizes})
+
+    return run
+
+
+def _cell_links(percent: int):
+    """Links between components among the sets of one cell of a long list, enough to join what is linked: overlaps by one matrix product."""
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame.drop_duplicates("doc_id")
+        sets = [np.frombuffer(x, np.uint64) for x in frame["elements"]]
+        size = np.array([len(x) for x in sets])
+        value, code, seen = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+        row = np.repeat(np.arange(len(sets)), size)
+        shared = np.cumsum(seen > 1) - 1
+        held = np.zeros((len(sets), int((seen > 1).sum())), np.float32)
+        use = seen[code] > 1
+        held[row[use], shared[code[use]]] = 1
+        same = np.rint(held @ held.T).astype(np.int64)
+        component = frame["component"].to_numpy()
+        near = (100 * same >= percent * (size[:, None] + size[None, :] - same)) & (component[:, None] != component[None, :])
+        up = {c: c for c in component.tolist()}
+
+        def top(c):
+            while up[c] != c:
+                up[c] = up[up[c]]
+                c = up[c]
+            return c
+
+        ids, out = frame["doc_id"].tolist(), []
+        for i, j in zip(*np.nonzero(np.triu(near)), strict=True):
+            x, y = top(component[i]), top(component[j])
+            if x != y:
+                up[x] = y
+                out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
+        return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+
+    return run
+
+
 def _both(pairs: DataFrame, side: DataFrame, column: str) -> DataFrame:
     left = side.select(F.col("doc_id").alias("a"), F.col(column).alias("x"))
     right = side.select(F.col("doc_id").alias("b"), F.col(column).alias("y"))
@@ -184,34 +296,76 @@ def _both(pairs: DataFrame, side: DataFrame, column: str) -> DataFrame:
 
 
 class Verifier:
-    """Tests candidate pairs exactly; texts are turned into sets for the documents in question only."""
+    """Tests candidate pairs exactly: by signatures, then by sets, which are made from the texts of the documents in question only."""
 
-    def __init__(self, reps: DataFrame, k: int, percent: int):
-        self.reps, self.k, self.percent = reps, k, percent
+    def __init__(self, rows: DataFrame, signatures: DataFrame, k: int, percent: int):
+        self.rows, self.signatures, self.k, self.percent = rows, signatures, k, percent
 
-    def _some(self, ids: DataFrame, columns: list[str], tag: str) -> DataFrame:
+    def with_sets(self, pairs: DataFrame) -> DataFrame:
+        """pairs (a, b, ...), written, with both sets as x and y."""
+        ids = written(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct(), "pair-ids")
         side = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-        made = self.reps.join(side, "doc_id", "left_semi").mapInPandas(_sets(self.k), "doc_id long, n long, elements binary, signature binary")
-        return written(made.select("doc_id", *columns), tag)
-
-    @staticmethod
-    def _ids(pairs: DataFrame) -> DataFrame:
-        return written(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct(), "pair-ids")
+        made = self.rows.join(side, "doc_id", "left_semi").mapInPandas(_sets(self.k), "doc_id long, elements binary")
+        return _both(pairs, written(made, "sets"), "elements")
+
+    def cells(self, members: DataFrame) -> DataFrame:
+        """Links inside lists too long to pair their members: (key, doc_id, c, component), dealt into cells of two blocks each."""
+        ids = written(members.select("doc_id").distinct(), "cell-ids")
+        made = self.rows.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, "doc_id", "left_semi").mapInPandas(_sets(self.k), "doc_id long, elements binary")
+        blocks = F.ceil(F.col("c") / CELL_BLOCK).cast("long")
+        own = members.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("doc_id"), F.col("blocks")))
+        one = own.where("blocks = 1").select("key", F.lit(0).cast("long").alias("i"), F.lit(0).cast("long").alias("j"), "doc_id", "component")
+        spread = own.where("blocks > 1").select("key", "doc_id", "component", "own", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other"))
+        spread = spread.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "doc_id", "component")
+        return written(one.unionByName(spread).join(made, "doc_id").groupBy("key", "i", "j").applyInPandas(_cell_links(self.percent), "a long, b long").distinct(), "cell-links")
 
     def links(self, pairs: DataFrame) -> DataFrame:
         """pairs: (a, b), distinct and written."""
-        signs = self._some(self._ids(pairs), ["signature"], "signatures")
-        near = _both(pairs, signs, "signature").withColumnsRenamed({"x": "sa", "y": "sb"})
-        near = written(near.mapInPandas(_possible(self.percent), "a long, b long"), "possible")
-        sets = self._some(self._ids(near), ["elements"], "sets")
-        exact = _both(near, sets, "elements").withColumnsRenamed({"x": "ea", "y": "eb"})
-        return written(exact.mapInPandas(_linked(self.percent), "a long, b long"), "links")
+        near = written(_both(pairs, self.signatures, "signature").mapInPandas(_possible(self.percent), "a long, b long"), "possible")
+        return written(self.with_sets(near).mapInPandas(_linked(self.percent), "a long, b long"), "links")
 
 
 def _fits(a: Column, b: Column, percent: int) -> Column:
     return 100 * F.least(a, b) >= percent * F.greatest(a, b)
 
 
+def _read_lists(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent: int, common, last: bool) -> tuple[DataFrame, DataFrame, DataFrame | None]:
+    """Links and components after a reading of inverted lists (key, doc_id, n), and the lists to read next, if any."""
+    # Most lists have one member: those go before the others are sorted for their smallest.
+    several = heavy.groupBy("key").agg(F.count("*").alias("c")).where("c > 1")
+    some = written(heavy.join(several, "key"), "several")
+    shared = written(some.join(some.groupBy("key").agg(F.min(F.struct("n", "doc_id")).alias("top")), "key"), "shared-lists")
+    star = shared.where(F.col("doc_id") != F.col("top.doc_id")).where(_fits(F.col("n"), F.col("top.n"), percent))
+    star = written(star.select(F.least("top.doc_id", "doc_id").alias("a"), F.greatest("top.doc_id", "doc_id").alias("b")).distinct(), "star-pairs")
+    links = written(links.union(verifier.links(star)).distinct(), "links")
+    labels = connected_components(links, tag="star")
+
+    member = shared.join(labels.withColumnsRenamed({"node": "doc_id"}), "doc_id", "left")
+    member = written(member.select("key", "doc_id", "n", "c", "top", F.coalesce("component", "doc_id").alias("component")), "members")
+    held = member.groupBy("key", "component").agg(F.count("*").alias("k"))
+    most = held.groupBy("key").agg(F.max_by("component", F.struct("k", "component")).alias("main"), F.count("*").alias("parts")).where("parts > 1").select("key", "main")
+    mixed = written(member.join(most, "key"), "mixed-lists")
+    short, long = mixed.where(F.col("c") <= LONG_LIST), mixed.where(F.col("c") > LONG_LIST)
+    minor = short.where("component <> main").select("key", F.col("doc_id").alias("x"), F.col("n").alias("nx"), F.col("component").alias("cx"))
+    other = short.select("key", F.col("doc_id").alias("y"), F.col("n").alias("ny"), F.col("component").alias("cy"), (F.col("component") == F.col("main")).alias("in_main"))
+    cross = minor.join(other, "key").where("cx <> cy and (in_main or x < y)").where(_fits(F.col("nx"), F.col("ny"), percent))
+    cross = cross.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    cross = written(cross.join(star, ["a", "b"], "left_anti"), "cross-pairs")
+    found = verifier.links(cross)
+    if last and not long.isEmpty():
+        found = found.union(verifier.cells(long.select("key", "doc_id", "c", "component")))
+    if not found.isEmpty():
+        links = written(links.union(found).distinct(), "links")
+        labels = connected_components(links, tag="cross")
+    if last:
+        return links, labels, None
+    long = long.where(F.col("doc_id") != F.col("top.doc_id"))
+    long = written(long.select(F.col("top.doc_id").alias("a"), F.col("doc_id").alias("b")).distinct(), "long-members")
+    if long.isEmpty():
+        return links, labels, None
+    return links, labels, written(verifier.with_sets(long).mapInPandas(_beyond(percent, common), "key long, doc_id long, n long").distinct(), "beyond")
+
+
 def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, text: str = "text", doc_id: str = "doc_id", boundary: int | None = None) -> DataFrame:
     """doc_id, n_shingles, component_id for every row: the smallest doc_id reachable by links.
 
@@ -220,11 +374,15 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = S
     Equal sets are one class first, by size and 128-bit fingerprint. Sets up to the boundary are light: each
     emits its subsets of the size that a link with a partner size needs, and sets with a subset in
     common are linked without further test. The others are heavy: the prefixes of their elements, in one order, go into
-    inverted lists, and every link has a list in common. A list is read in two rounds. In the first, each
-    member is tested against the list's smallest id, which joins most of a large group with as
-    many tests as members. In the second, only members that are outside their list's largest component meet the
-    members of other components. So no list emits all its pairs, and no link that could join two
-    components is skipped. Components come from distributed hooking and contraction.
+    inverted lists, and every link has a list in common.
+
+    A list is read in two rounds, so that none emits all its pairs and no link that could join two components is skipped.
+    First every member is tested against the list's smallest set r, which joins most of a large group with as
+    many tests as members. Then, in short lists, only members outside the list's largest
+    component meet the members of other components. In long lists: if x does not link with r, and v is no smaller than r, an overlap of
+    x and v inside r alone would be too small for a link; so x and v share an element that r has not, and they meet in the
+    lists of such elements, which are read in the same way. What is long even then is dealt into cells of two bounded
+    blocks, which give no pairs but a spanning set of links.
 
     Rows without words have an empty set and are their own component, as are null texts. Repeated rows have equal
     sets; rows that repeat an id with different texts join their components. Extra columns are ignored, and an empty
@@ -232,51 +390,42 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = S
     spark = docs.sparkSession
     everything = text_columns(docs, text, doc_id)
     rows = everything.where(F.col("doc_id") != NULL_ID)
-    shape = "doc_id long, n long, f1 long, f2 long, shingle long, seen long"
-    profile = written(everything.mapInPandas(_profile(shingle, SAMPLE_EVERY), shape), "profile")
-    sizes = profile.where("n is not null").select("doc_id", "n", "f1", "f2")
-    often = profile.where("shingle is not null").groupBy("shingle").agg(F.sum("seen").alias("seen")).where(F.col("seen") >= COMMON_IN_SAMPLE)
-    often = np.array([r[0] for r in often.orderBy(F.desc("seen"), "shingle").limit(COMMON_SHINGLES).select("shingle").toLocalIterator()], np.int64).view(np.uint64)
-    common = spark.sparkContext.broadcast(np.sort(often))
+    shape = "doc_id long, n long, f1 long, f2 long, signature binary, key long"
+    profile = written(everything.mapInPandas(_profile(shingle, percent), shape), "profile")
+    sizes = profile.where("key is null").select("doc_id", "n", "f1", "f2")
     sets = written(sizes.where((F.col("n") > 0) & (F.col("doc_id") != NULL_ID)).groupBy("n", "f1", "f2").agg(F.min("doc_id").alias("rep")), "classes")
+    ids = written(sets.select(F.col("rep").alias("doc_id")).distinct(), "reps")
+    few = ids.count() <= BROADCAST_IDS
+    only = lambda df, side, n: df.join(F.broadcast(side) if n else side, "doc_id", "left_semi")
     if boundary is None:
         counted = {r["n"]: r["count"] for r in sets.where(F.col("n") <= 2 * MOST_LIGHT).groupBy("n").count().collect()}
         boundary = choose_boundary(counted, 4.0, percent)
-    ids = written(sets.select(F.col("rep").alias("doc_id")).distinct(), "reps")
-    reps = rows.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, "doc_id", "left_semi")
-    lists = written(reps.mapInPandas(_lists(shingle, percent, boundary, common), "kind int, key long, doc_id long, n long, side int"), "lists")
 
     # Light: all of a key are linked through each other, if both sides are there or the sizes are equal.
-    light = lists.where("kind = 0")
+    short = written(sets.where(F.col("n") <= boundary).select(F.col("rep").alias("doc_id")).distinct(), "light-ids")
+    light = written(only(rows, short, short.count() <= BROADCAST_IDS).mapInPandas(_light_keys(shingle, percent, boundary), "key long, doc_id long, n long, side int"), "light")
     sides = light.groupBy("key").agg(F.min("doc_id").alias("low"), F.count("*").alias("c"), F.min("n").alias("n0"), F.max("n").alias("n1"), F.max("side").alias("side"))
     good = sides.where("c > 1 and (n0 < n1 or side = 0)")
-    edges = light.join(good.select("key", "low", "n0", "n1"), "key").where("doc_id <> low").select(F.col("low").alias("a"), F.col("doc_id").alias("b"))
+    edges = light.join(good.select("key", "low"), "key").where("doc_id <> low").select(F.col("low").alias("a"), F.col("doc_id").alias("b"))
+
+    # Heavy: prefixes by hash first; elements that crowd a list go to the end of the order, and the prefixes that had them are made anew.
+    # Other prefixes are the same in either order.
+    heavy = only(profile.where("key is not null"), ids, few).where(100 * F.col("n") >= percent * (boundary + 1)).select("key", "doc_id", "n")
+    crowded = written(heavy.groupBy("key").agg(F.count("*").alias("c")).where(F.col("c") > CROWDED), "crowded")
+    often = np.array([r[0] for r in crowded.orderBy(F.desc("c"), "key").limit(COMMON_SHINGLES).select("key").toLocalIterator()], np.int64).view(np.uint64)
+    common = spark.sparkContext.broadcast(np.sort(often))
+    if len(often):
+        again = written(heavy.join(crowded.orderBy(F.desc("c"), "key").limit(COMMON_SHINGLES), "key", "left_semi").select("doc_id").distinct(), "crowded-docs")
+        small = again.count() <= BROADCAST_IDS
+        anew = written(only(rows, again, small).mapInPandas(_prefixes(shingle, percent, common), "key long, doc_id long, n long"), "prefixes-anew")
+        heavy = heavy.join(F.broadcast(again) if small else again, "doc_id", "left_anti").unionByName(anew)
 
-    # Heavy, round one: against the smallest id of each list.
-    heavy = lists.where("kind = 1").select("key", "doc_id", "n")
-    tops = heavy.groupBy("key").agg(F.min(F.struct("doc_id", "n")).alias("top"), F.count("*").alias("c")).where("c > 1").select("key", "top")
-    shared = written(heavy.join(tops, "key"), "shared-lists")
-    verifier = Verifier(rows, shingle, percent)
-    star = shared.where(F.col("doc_id") != F.col("top.doc_id")).where(_fits(F.col("n"), F.col("top.n"), percent))
-    star = written(star.select(F.col("top.doc_id").alias("a"), F.col("doc_id").alias("b")).distinct(), "star-pairs")
     same_id = sizes.where(F.col("doc_id") != NULL_ID).join(sets, ["n", "f1", "f2"]).where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
-    first = written(edges.union(verifier.links(star)).union(same_id).distinct(), "first-links")
-    labels = connected_components(first, tag="first")
-
-    # Round two: only across components.
-    member = shared.select("key", "doc_id", "n").join(labels.withColumnsRenamed({"node": "doc_id"}), "doc_id", "left")
-    member = written(member.select("key", "doc_id", "n", F.coalesce("component", "doc_id").alias("component")), "members")
-    held = member.groupBy("key", "component").agg(F.count("*").alias("c"))
-    most = held.groupBy("key").agg(F.max_by("component", F.struct("c", "component")).alias("main"), F.count("*").alias("parts")).where("parts > 1").select("key", "main")
-    mixed = member.join(most, "key")
-    minor = mixed.where("component <> main").select("key", F.col("doc_id").alias("x"), F.col("n").alias("nx"), F.col("component").alias("cx"))
-    other = mixed.select("key", F.col("doc_id").alias("y"), F.col("n").alias("ny"), F.col("component").alias("cy"), (F.col("component") == F.col("main")).alias("in_main"))
-    cross = minor.join(other, "key").where("cx <> cy and (in_main or x < y)").where(_fits(F.col("nx"), F.col("ny"), percent))
-    cross = cross.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    # Pairs of the first round have been tested.
-    cross = written(cross.join(star, ["a", "b"], "left_anti"), "cross-pairs")
-    found = verifier.links(cross)
-    if not found.isEmpty():
-        labels = connected_components(first.union(found), tag="second")
+    verifier = Verifier(rows, only(profile.where("key is null"), ids, few).select("doc_id", "signature"), shingle, percent)
+    links = written(edges.union(same_id).distinct(), "links")
+    for last in (False, True):
+        links, labels, heavy = _read_lists(heavy, links, verifier, percent, common, last)
+        if heavy is None:
+            break
     out = sizes.join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left")
     return out.select(id_back("doc_id"), F.col("n").alias("n_shingles"), id_back(F.coalesce("component", "doc_id")).alias("component_id"))
