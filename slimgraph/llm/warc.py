@@ -113,7 +113,7 @@ def _write(folder: str, archive_bytes: int, per_record: bool):
         if file is not None:
             file.write(squeeze.flush())
             file.close()
-        yield pd.DataFrame({"archive": made})
+        yield pd.DataFrame({"archive": pd.Series(made, dtype=object)})
 
     return run
 
