@@ -259,7 +259,7 @@ def _measure(model):
                 "n_dup_lines": [dup_lines(t) for t in raw], "n_repeat_words": repeat_words(codes, doc, len(words)),
             }
             if arrays is not None:
-                if sum(map(len, scores.values())) > 1_000_000:
+                if sum(map(len, scores.values())) > 300_000:
                     scores = {}
                 logp = []
                 for lang, group in batch.groupby("lang", sort=False).indices.items():

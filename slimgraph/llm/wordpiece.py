@@ -91,7 +91,7 @@ def byte_level_pieces(path: str, end_mark: str = "</w>") -> list[bytes]:
 class WordCounts(dict):
     """word -> pieces, kept for words seen lately."""
 
-    MOST = 1_000_000
+    MOST = 400_000
 
     def __init__(self, automaton: LongestMatch):
         super().__init__()
