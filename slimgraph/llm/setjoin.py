@@ -331,10 +331,14 @@ def _fits(a: Column, b: Column, percent: int) -> Column:
 
 def _read_lists(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent: int, common, last: bool) -> tuple[DataFrame, DataFrame, DataFrame | None]:
     """Links and components after a reading of inverted lists (key, doc_id, n), and the lists to read next, if any."""
-    # Most lists have one member: those go before the others are sorted for their smallest.
-    several = heavy.groupBy("key").agg(F.count("*").alias("c")).where("c > 1")
+    # Most lists have one member: those go before the others are sorted for their smallest. Of lists with the same members
+    # (the shingles of one passage, or of one pair of copies) one is read.
+    several = heavy.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key")
     some = written(heavy.join(several, "key"), "several")
-    shared = written(some.join(some.groupBy("key").agg(F.min(F.struct("n", "doc_id")).alias("top")), "key"), "shared-lists")
+    mark = F.xxhash64("doc_id")
+    each = some.groupBy("key").agg(F.min(F.struct("n", "doc_id")).alias("top"), F.count("*").alias("c"), F.bit_xor(mark).alias("f1"), F.sum(mark.cast("decimal(38,0)")).alias("f2"))
+    once = each.groupBy("c", "f1", "f2").agg(F.min("key").alias("key"), F.min("top").alias("top"))
+    shared = written(some.join(once.select("key", "top", "c"), "key"), "shared-lists")
     star = shared.where(F.col("doc_id") != F.col("top.doc_id")).where(_fits(F.col("n"), F.col("top.n"), percent))
     star = written(star.select(F.least("top.doc_id", "doc_id").alias("a"), F.greatest("top.doc_id", "doc_id").alias("b")).distinct(), "star-pairs")
     links = written(links.union(verifier.links(star)).distinct(), "links")
