@@ -12,7 +12,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Code points handled at once inside a Python worker; one longer text is handled alone.
-CHUNK_CHARS = 2_000_000
+CHUNK_CHARS = 1_000_000
 
 #: Texts in one Arrow batch while a table is written: whole texts are large rows.
 BATCH_ROWS = 1000
@@ -91,7 +91,7 @@ def splitmix(x: np.ndarray) -> np.ndarray:
 class WordHash(dict):
     """word (bytes) -> 64-bit hash, kept for words seen lately; bounded in size."""
 
-    MOST = 300_000
+    MOST = 150_000
 
     def __missing__(self, word: bytes) -> int:
         import xxhash
