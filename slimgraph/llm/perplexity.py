@@ -86,7 +86,7 @@ def _count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 
 def count_grams(docs: DataFrame) -> DataFrame:
-    """(lang, key, n): order-5 counts over all documents; docs has lang and text without nulls."""
+    """(lang, key, n): order-5 counts over all rows of docs, which has lang and text without nulls."""
     emitted = docs.select("lang", "text").mapInPandas(_count, "lang string, key long, n long")
     return written(emitted.groupBy("lang", "key").agg(F.sum("n").alias("n")), "grams")
 
@@ -243,6 +243,8 @@ def dup_lines(text: bytes) -> int:
 
 def _measure(model):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        import xxhash
+
         arrays: HashArrays | None = model.value if model is not None else None
         hashes, scores = WordHash(), {}
         for batch in chunks(batches):
@@ -252,11 +254,13 @@ def _measure(model):
             size = np.fromiter(map(len, words), np.int64, len(words))
             codes = np.concatenate([hashes.of(w) for w in words]) if len(words) else np.zeros(0, np.uint64)
             doc = np.repeat(np.arange(len(words)), size)
+            same = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, raw)), np.int64).reshape(-1, 2)
             out = {
                 "doc_id": batch["doc_id"].to_numpy(), "lang": batch["lang"].to_numpy(), "n_words": size,
                 "word_chars": [len(t) - sum(t.count(c) for c in SPACES) for t in texts],
                 "n_symbols": [sum(t.count(c) for c in SYMBOLS) for t in texts],
                 "n_dup_lines": [dup_lines(t) for t in raw], "n_repeat_words": repeat_words(codes, doc, len(words)),
+                "same1": same[:, 0], "same2": same[:, 1],
             }
             if arrays is not None:
                 if sum(map(len, scores.values())) > 300_000:
@@ -275,7 +279,7 @@ def _measure(model):
     return run
 
 
-_BASE = "doc_id long, lang string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long"
+_BASE = "doc_id long, lang string, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, same1 long, same2 long"
 
 
 def _grams_by_doc(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -303,20 +307,21 @@ def score_by_join(docs: DataFrame, probabilities: DataFrame, weights: DataFrame)
     return _union(parts).groupBy("row").agg(F.sum("v").alias("logp"))
 
 
-def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", lang: str = "lang", model_entries: int = MODEL_ENTRIES, upper: float = UPPER_WIDTH, lower: float = LOWER_WIDTH) -> DataFrame:
+def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", lang: str = "lang", model_entries: int = MODEL_ENTRIES, upper: float = UPPER_WIDTH, lower: float = LOWER_WIDTH, count_once: bool = False) -> DataFrame:
     """Counts, perplexity and verdict of every row.
 
     Returns doc_id, lang, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
     nll (mean negative log-probability of a symbol; perplexity is exp(nll)), low, high, kept. A row is kept if it
-    passes the base rules and low <= nll <= high, its language's band: the quartiles over documents
-    that pass the base rules, widened by `lower` and `upper` interquartile ranges. A language with few such
-    documents takes the band of all.
+    passes the base rules and low <= nll <= high, its language's band: the quartiles over the distinct
+    texts that pass the base rules, widened by `lower` and `upper` interquartile ranges. A language with few such
+    texts takes the band of all.
 
-    Null texts have no words, null languages are 'und'. Repeated rows are judged each for itself
-    and all are counted. An empty table gives no rows. Extra columns are ignored."""
+    Null texts have no words, null languages are 'und'. Repeated rows are judged each for itself. The model
+    counts n-grams over all rows, or with `count_once` over a language's distinct texts, so that copies move neither it
+    nor the bands. An empty table gives no rows. Extra columns are ignored."""
     spark = docs.sparkSession
     rows = docs.select(id_in(doc_id).alias("doc_id"), F.coalesce(F.col(lang), F.lit("und")).alias("lang"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    probabilities, weights = estimate(count_grams(rows))
+    probabilities, weights = estimate(count_grams(rows.select("lang", "text").distinct() if count_once else rows))
     if probabilities.count() + weights.count() <= model_entries:
         model = spark.sparkContext.broadcast(HashArrays.of(probabilities, weights))
         measured = rows.mapInPandas(_measure(model), _BASE + ", logp double")
@@ -328,7 +333,8 @@ def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", l
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     measured = measured.withColumn("base_failed", failed).withColumn("nll", F.when(F.col("n_words") > 0, -F.col("logp") / (F.col("word_chars") + F.col("n_words"))))
     measured = written(measured.drop("logp").withColumn("doc_id", id_back("doc_id")), "measured")
-    good = measured.where(~F.col("base_failed"))
+    # Copies of a text have one score, and count once.
+    good = measured.where(~F.col("base_failed")).groupBy("lang", "same1", "same2").agg(F.min("nll").alias("nll"))
     # Grouping sets: a band for each language, and one (lang null) for all.
     quart = F.percentile_approx("nll", [0.25, 0.75], 10_000)
     bands = good.rollup("lang").agg(quart.alias("q"), F.count("*").alias("n")).withColumn("wide", F.col("q")[1] - F.col("q")[0])
@@ -337,7 +343,7 @@ def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", l
     own = bands.where(F.col("lang").isNotNull() & (F.col("n") >= BAND_DOCUMENTS)).drop("n")
     limits = written(measured.select("lang").distinct().join(own, "lang", "left").join(F.broadcast(every), F.lit(True), "left"), "bands")
     limits = limits.select("lang", F.coalesce("low", "low_all").alias("low"), F.coalesce("high", "high_all").alias("high"))
-    out = measured.join(limits, "lang", "left")
+    out = measured.drop("same1", "same2").join(limits, "lang", "left")
     return out.withColumn("kept", ~F.col("base_failed") & F.coalesce(F.col("nll").between(F.col("low"), F.col("high")), F.lit(False)))
 
 

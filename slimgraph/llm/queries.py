@@ -19,7 +19,7 @@ def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_perplexity(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return perplexity.digest(perplexity.judge_quality(table(spark, sf_dir, "documents")))
+    return perplexity.digest(perplexity.judge_quality(table(spark, sf_dir, "documents"), count_once=True))
 
 
 def op3_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:

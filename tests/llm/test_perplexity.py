@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 
 from slimgraph.llm import perplexity as P
+from slimgraph.llm import queries
 
 
 def brute_base(text):
@@ -111,3 +112,16 @@ def test_odd_rows(odd_docs, no_docs):
     assert len(got) == 11 and got["doc_id"].isna().sum() == 1
     assert not got[got["n_words"] < 10]["kept"].any() and got["kept"].notna().all()
     assert P.judge_quality(no_docs).count() == 0
+
+
+def test_copies_move_neither_model_nor_band(spark, sf, tmp_path):
+    """One French text makes up more than half of its language's rows; the verdicts on all texts stay as they are without it."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").where("lang = 'fr'").select("doc_id", "text", "lang")
+    passed = P.judge_quality(docs).where("not base_failed").select("doc_id")
+    one = docs.join(passed, "doc_id").orderBy("doc_id").limit(1).crossJoin(spark.range(10_000_000, 10_000_200)).select("id", "text", "lang")
+    verdicts = {}
+    for name, part in (("alone", docs), ("copied", docs.union(one))):
+        part.write.parquet(f"{tmp_path}/{name}/documents.parquet")
+        got = queries.op2_perplexity(spark, f"{tmp_path}/{name}").where("doc_id < 10000000").collect()
+        verdicts[name] = {r["doc_id"]: (r["nll"], r["low"], r["high"], r["kept"]) for r in got}
+    assert verdicts["alone"] == verdicts["copied"] and sum(v[3] for v in verdicts["alone"].values()) > 100
