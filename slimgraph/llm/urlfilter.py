@@ -19,6 +19,11 @@ _REFRESH = r"(?i)<meta\b[^>]*http-equiv\s*=\s*[\"']?refresh[\"']?[^>]*content\s*
 _CANONICAL = r"(?i)<link\b[^>]*\brel\s*=\s*[\"']?canonical[\"']?[^>]*\bhref\s*=\s*[\"']?([^\"'>\s]+)"
 _CANONICAL_LAST = r"(?i)<link\b[^>]*\bhref\s*=\s*[\"']?([^\"'>\s]+)[\"']?[^>]*\brel\s*=\s*[\"']?canonical\b"
 
+#: Tags whose links are aliases, and the attributes read from them: double-quoted, single-quoted or bare.
+_TAGS = r"(?is)<(?:meta|link)(?=[\s/\"'])(?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+>"
+_ATTRIBUTE = r"(?is)[\s/\"']{0}\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))"
+_TARGET = r"(?is)^[^;,]*[;,]?\s*url\s*=\s*(?:\"([^\"]*)|'([^']*)|([^\s\"'>]+))"
+
 
 def host_of(url: Column) -> Column:
     """After the first :// up to /, ?, # or the end, A-Z lower-cased; empty without ://."""
@@ -37,15 +42,52 @@ def node_of(url: Column) -> Column:
     return F.when(host_of(url) != "", F.concat(host_of(url), path_of(url), F.coalesce(query, F.lit(""))))
 
 
+def _one_of(column: Column, pattern: str) -> Column:
+    """The group that matched, of a pattern's three; empty without a match."""
+    return F.trim(F.concat(*(F.regexp_extract(column, pattern, k) for k in (1, 2, 3))))
+
+
+def resolved(base: Column, target: Column) -> Column:
+    """The absolute form of a link's target on a page: by scheme, host, root, query or the page's folder, dot segments removed."""
+    root, path = F.concat(F.lit("x://"), host_of(base)), path_of(base)
+    folder = F.when(path.contains("/"), F.regexp_extract(path, r"(?s)^(.*/)", 1)).otherwise(F.lit("/"))
+    full = (
+        F.when(target.rlike(r"^[A-Za-z][A-Za-z0-9+.-]*:"), target)
+        .when(target.startswith("//"), F.concat(F.lit("x:"), target))
+        .when(target.startswith("/"), F.concat(root, target))
+        .when(target.startswith("?"), F.concat(root, path, target))
+        .otherwise(F.concat(root, folder, target))
+    )
+    way = F.slice(F.split(path_of(full), "/"), 2, 1_000_000)
+    last = F.element_at(way, -1)
+    none = F.array().cast("array<string>")
+    step = lambda kept, x: F.when(x == "..", F.slice(kept, 1, F.greatest(F.size(kept) - 1, F.lit(0)))).when(x == ".", kept).otherwise(F.concat(kept, F.array(x)))
+    # A last segment of dots names a folder.
+    kept = F.concat(F.aggregate(way, none, step), F.when(last.isin(".", ".."), F.array(F.lit(""))).otherwise(none))
+    query = F.regexp_extract(full, r"(?s)^.*?://[^?#]*(\?[^#]*)", 1)
+    flat = F.concat(F.lit("x://"), host_of(full), F.lit("/"), F.array_join(kept, "/"), query)
+    return F.when(path_of(full).rlike(r"(^|/)\.\.?(/|$)"), flat).otherwise(full)
+
+
 def alias_edges(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
-    """(a, b): the page's node and the node of its redirect (refresh) or canonical-link target.
-
-    Targets may be absolute, scheme-relative (//host/...) or start at the host's root (/...)."""
-    found = F.array(*(F.regexp_extract(F.col(html), p, 1) for p in (_REFRESH, _CANONICAL, _CANONICAL_LAST)))
-    rows = pages.select(F.col(url).alias("from"), F.explode(F.array_distinct(found)).alias("to")).where("`to` <> ''")
-    root = F.concat(F.lit("x://"), host_of(F.col("from")))
-    full = F.when(F.col("to").startswith("//"), F.concat(F.lit("x:"), F.col("to"))).when(F.col("to").startswith("/"), F.concat(root, F.col("to"))).otherwise(F.col("to"))
-    return rows.select(node_of(F.col("from")).alias("a"), node_of(full).alias("b")).where("a is not null and b is not null and a <> b").distinct()
+    """(a, b): the page's node and the node of every redirect (refresh) or canonical-link target.
+
+    Attributes may come in any order, quoted in either way or bare; targets may be absolute or relative to the
+    scheme, the host's root or the page's folder. Fragments alone and other schemes (mailto:) lead nowhere."""
+    tags = pages.select(F.col(url).alias("from"), F.explode(F.regexp_extract_all(F.col(html), F.lit(_TAGS), 0)).alias("tag"))
+    read = lambda name: _one_of(F.col("tag"), _ATTRIBUTE.format(name))
+    content = _one_of(read("content"), _TARGET)
+    refresh = F.when(F.lower(F.substring("tag", 2, 4)) == "meta", F.when(F.lower(read("http-equiv")) == "refresh", content))
+    canonical = F.when(F.array_contains(F.split(F.lower(read("rel")), r"\s+"), "canonical"), read("href"))
+    is_link = F.lower(F.substring("tag", 2, 4)) == "link"
+    found = tags.select("from", F.coalesce(refresh, F.when(is_link, canonical)).alias("to"))
+    # What the whole-page patterns find in tags of broken form counts as before.
+    loose = F.array(*(F.regexp_extract(F.col(html), p, 1) for p in (_REFRESH, _CANONICAL, _CANONICAL_LAST)))
+    loose = pages.select(F.col(url).alias("from"), F.explode(loose).alias("to")).where("startswith(`to`, '/') or contains(`to`, '://')")
+    found = found.unionByName(loose)
+    found = found.where("`to` <> '' and not startswith(`to`, '#')").distinct()
+    rows = found.select(node_of(F.col("from")).alias("a"), node_of(resolved(F.col("from"), F.col("to"))).alias("b"))
+    return rows.where("a is not null and b is not null and a <> b").distinct()
 
 
 def rule_table(spark, rules: Sequence[Rule]) -> DataFrame:

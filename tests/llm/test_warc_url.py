@@ -84,3 +84,19 @@ def test_aliases(spark):
 
 def test_no_pages_to_judge(spark):
     assert urlfilter.judge_urls(spark.createDataFrame([], "page_id long, url string, html string"), queries.URL_RULES).count() == 0
+
+
+ALIAS_FORMS = [
+    '<meta content="0; url=http://evil.net/x" http-equiv="refresh">', "<meta http-equiv=refresh content=\"0;url='http://evil.net/x'\">", "<meta http-equiv='Refresh' content='0;URL=\"http://evil.net/x\"'/>",
+    "<meta http-equiv=refresh content=0;url=http://evil.net/x>", "<meta content=0;url=http://evil.net/x http-equiv=refresh>", '<link rel="canonical" href="/ok"><link rel="canonical" href="http://evil.net/x">',
+    '<link href="http://evil.net/x" rel="nofollow canonical">', '<link rel="canonical" href="../to/b?q=1#f">', '<link rel="canonical" href="b?q=1">', '<link rel="canonical" href="./b?q=1">', '<meta http-equiv="refresh" content="5; url=b?q=1">',
+]
+
+
+def test_alias_forms(spark):
+    """Each form leads to a blocked page, directly or by way of /to/b; other tags lead nowhere."""
+    rows = [(i, f"http://good{i}.org/to/a", html) for i, html in enumerate(ALIAS_FORMS)]
+    rows += [(100 + i, f"http://good{i}.org/to/b?q=1", "<link rel=canonical href=http://evil.net/x>") for i in range(len(ALIAS_FORMS))]
+    rows += [(200, "http://fine.org/", '<meta name="refresh" content="0;url=http://evil.net/x"><link rel="icon" href="http://evil.net/x">')]
+    got = {r["page_id"]: r["verdict"] for r in urlfilter.judge_urls(spark.createDataFrame(rows, "page_id long, url string, html string"), queries.URL_RULES).collect()}
+    assert got.pop(200) == "allow" and [i for i, v in got.items() if v != "block"] == []
