@@ -47,3 +47,14 @@ def test_stages_and_empty_documents(spark, no_docs, tmp_path):
     assert [f.__name__ for _, f in pipeline.STAGES] == ["quality", "near_duplicates", "personal_data", "mix", "pack"]
     no_docs.write.parquet(f"{tmp_path}/documents.parquet")
     assert pipeline.run(spark, str(tmp_path)).count() == 0
+
+
+def test_near_copies_at_five_words(spark):
+    """One word of 50 changed: 41 of 51 shingles of five words are shared (80.4 %), of four 43 of 51 (84.3 %). Two of 70: 56 of 76 are too few."""
+    def pair(i, n, *changed):
+        words = [f"w{i}x{k}" for k in range(n)]
+        return " ".join(words), " ".join("new" if k in changed else w for k, w in enumerate(words))
+
+    texts = [*pair(1, 50, 25), *pair(2, 70, 20, 40)]
+    docs = spark.createDataFrame([(i, t, "en", "src0", len(t)) for i, t in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
+    assert sorted(r["doc_id"] for r in pipeline.near_duplicates(spark, docs, "").collect()) == [0, 2, 3]
