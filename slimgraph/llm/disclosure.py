@@ -5,18 +5,23 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from collections import Counter
 from collections.abc import Iterable, Iterator, Mapping
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import chunks, id_back, text_columns, written
 
-#: Words on either side of a mention that count as its context.
-CONTEXT_WORDS = 8
-#: Different texts in which a term must stand beside an entity to be evidence.
-MIN_TEXTS = 3
+#: Words on either side of a mention that count as its context; None is the whole document.
+CONTEXT_WORDS = None
+#: Different texts that a term must share with an entity.
+MIN_TEXTS = 1
+#: Log-likelihood ratio that chance exceeds in one of a thousand pairs.
+SIGNIFICANT = 10.83
+#: Different terms that a counting task holds before it emits them.
+HELD_TERMS = 200_000
 #: Share of an entity's information that a term may give away.
 THRESHOLD = 0.95
 #: Terms sent to the workers at once; more are worked through in blocks.
@@ -101,31 +106,40 @@ def term_of(word: str) -> str:
 
 
 def is_term(term: str) -> bool:
-    """Words of letters, at least three; numbers and marks reveal nothing by themselves."""
-    return len(term) >= 3 and term.isalpha()
+    """Whatever is left of a word without the marks around it."""
+    return term != ""
 
 
-def _contexts(width: int):
+def _counts(width: int | None):
+    """Of distinct texts: (entity, term, texts) for terms beside entities, with '' for a missing side: texts with an entity, texts with a term, all texts."""
+
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held = Counter()
+        frame = lambda rows: pd.DataFrame(rows, columns=["entity", "term", "texts"])
         for batch in chunks(batches):
             rows = []
             for text in batch["text"]:
+                held.update({term_of(w) for w in set(_WORD.findall(text))} | {""})
                 spans = base_spans(text)
                 if not spans:
                     continue
                 words = [(m.start(), m.end()) for m in _WORD.finditer(text)]
                 starts = [w[0] for w in words]
-                digest = hashlib.md5(text.encode()).hexdigest()
+                places = [_outside(starts, words, span) for span in spans]
+                # Words that touch a value are part of it, not evidence for it or another.
+                taken = {i for first, last in places for i in range(first, last)}
+                terms = [term_of(text[a:b]) if i not in taken else "" for i, (a, b) in enumerate(words)]
                 near: dict[str, set[str]] = {}
-                for span in spans:
-                    first, last = _outside(starts, words, span)
-                    terms = near.setdefault(entity_of(text, span), set())
-                    for a, b in words[max(0, first - width) : first] + words[last : last + width]:
-                        term = term_of(text[a:b])
-                        if is_term(term):
-                            terms.add(term)
-                rows += [(e, t, digest) for e, terms in near.items() for t in terms | {""}]
-            yield pd.DataFrame(rows, columns=["entity", "term", "text_key"])
+                for span, (first, last) in zip(spans, places, strict=True):
+                    beside = terms if width is None else terms[max(0, first - width) : first] + terms[last : last + width]
+                    near.setdefault(entity_of(text, span), set()).update(filter(is_term, beside))
+                rows += [(e, t, 1) for e, found in near.items() for t in found | {""}]
+            if rows:
+                yield frame(rows)
+            if len(held) > HELD_TERMS:
+                yield frame([("", t, n) for t, n in held.items()])
+                held.clear()
+        yield frame([("", t, n) for t, n in held.items()])
 
     return run
 
@@ -140,19 +154,6 @@ def _outside(starts: list[int], words: list[tuple[int, int]], span: Span) -> tup
     return first, bisect_left(starts, span[1])
 
 
-def _document_counts(terms):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        from collections import Counter
-
-        wanted, counted = terms.value, Counter()
-        for batch in chunks(batches):
-            for text in batch["text"]:
-                counted.update({term_of(w) for w in set(text.split())} & wanted)
-        yield pd.DataFrame(list(counted.items()), columns=["term", "docs"])
-
-    return run
-
-
 def _blocks(terms: DataFrame, block: int = BLOCK_TERMS) -> Iterator[list]:
     """Rows of a table in blocks of bounded size, by the hash of the term."""
     n = max(1, math.ceil(terms.count() / block))
@@ -161,30 +162,33 @@ def _blocks(terms: DataFrame, block: int = BLOCK_TERMS) -> Iterator[list]:
         yield part.collect()
 
 
-def disclosing_terms(rows: DataFrame, context: int = CONTEXT_WORDS, min_texts: int = MIN_TEXTS, threshold: float = THRESHOLD, block: int = BLOCK_TERMS) -> DataFrame:
+def _likelihood(both: Column, one: Column, other: Column, n: Column) -> Column:
+    """Log-likelihood ratio of a two-by-two table against independence."""
+    part = lambda k, a, b: F.when(k > 0, k * F.log(k * n / (a * b))).otherwise(0.0)
+    return 2 * (part(both, one, other) + part(one - both, one, n - other) + part(other - both, n - one, other) + part(n - one - other + both, n - one, n - other))
+
+
+def disclosing_terms(rows: DataFrame, context: int | None = CONTEXT_WORDS, min_texts: int = MIN_TEXTS, threshold: float = THRESHOLD, block: int = BLOCK_TERMS) -> DataFrame:
     """(term, entity, share): terms that give away more than `threshold` of an entity's information.
 
-    rows: (doc_id, text). An entity is one personal value; n(e) and n(t, e) are the documents that mention it, and
-    that have t within `context` words of a mention; n(t) are all documents that have t. The
+    rows: (doc_id, text). An entity is one personal value; n(e) and n(t, e) are the distinct texts that mention it, and
+    that also have t, within `context` words of a mention or anywhere; n(t) are all distinct texts that have t. The
     pointwise mutual information log(n(t,e) n / (n(t) n(e))) is what t tells about e, and
-    log(n / n(e)) is all there is to tell; share is their ratio. Evidence must come from
-    min_texts different texts, so that exact copies of one text make no term."""
-    spark = rows.sparkSession
-    beside = rows.select("text").mapInPandas(_contexts(context), "entity string, term string, text_key string")
-    pairs = written(beside.groupBy("entity", "term", "text_key").agg(F.count("*").alias("c")), "contexts")
-    counted = pairs.groupBy("entity", "term").agg(F.sum("c").alias("both"), F.count("*").alias("texts"))
-    entity = counted.where("term = ''").select("entity", F.col("both").alias("entity_docs"))
-    likely = written(counted.where((F.col("term") != "") & (F.col("texts") >= min_texts)).select("entity", "term", "both"), "pairs")
-    n, docs = rows.count(), None
-    for part in _blocks(likely.select("term").distinct(), block):
-        sent = spark.sparkContext.broadcast({r["term"] for r in part})
-        seen = rows.select("text").mapInPandas(_document_counts(sent), "term string, docs long")
-        seen = seen.groupBy("term").agg(F.sum("docs").alias("term_docs"))
-        docs = seen if docs is None else docs.unionByName(seen)
-    told = F.log(F.col("both") * n / (F.col("term_docs") * F.col("entity_docs")))
-    share = told / F.log(F.lit(float(n)) / F.col("entity_docs"))
-    judged = likely.join(entity, "entity").join(docs, "term").where(F.col("entity_docs") < n).withColumn("share", share)
-    return written(judged.where(F.col("share") >= threshold).select("term", "entity", "share"), "disclosing")
+    log(n / n(e)) is all there is to tell; share is their ratio. An entity may have a single text. In place of
+    a number of texts, a pair must be more than chance by its likelihood ratio, which a single shared text
+    is from some hundred texts on; `min_texts` asks for more."""
+    texts = rows.select("text").distinct()
+    emitted = texts.mapInPandas(_counts(context), "entity string, term string, texts long")
+    counted = written(emitted.groupBy("entity", "term").agg(F.sum("texts").alias("texts")), "term-counts")
+    n = counted.where("entity = '' and term = ''").agg(F.coalesce(F.sum("texts"), F.lit(0))).head()[0]
+    entity = counted.where("entity <> '' and term = ''").select("entity", F.col("texts").alias("entity_texts"))
+    term = counted.where("entity = '' and term <> ''").select("term", F.col("texts").alias("term_texts"))
+    pairs = counted.where(f"entity <> '' and term <> '' and texts >= {int(min_texts)}").select("entity", "term", F.col("texts").alias("both"))
+    judged = pairs.join(entity, "entity").join(term, "term").where(F.col("entity_texts") < n)
+    told = F.log(F.col("both") * n / (F.col("term_texts") * F.col("entity_texts")))
+    judged = judged.withColumn("share", told / F.log(F.lit(float(n)) / F.col("entity_texts")))
+    sure = _likelihood(F.col("both"), F.col("entity_texts"), F.col("term_texts"), F.lit(float(n))) >= SIGNIFICANT
+    return written(judged.where((F.col("share") >= threshold) & sure).select("term", "entity", "share"), "disclosing")
 
 
 def sanitise(text: str, spans: list[Span], general: Mapping[str, str]) -> str:
@@ -207,7 +211,7 @@ def joined(spans: Iterable[Span]) -> str:
 
 
 def term_spans(text: str, terms) -> list[Span]:
-    if not terms or not ({term_of(w) for w in set(text.split())} & terms):
+    if not terms or not ({term_of(w) for w in set(_WORD.findall(text))} & terms):
         return []
     out = []
     for m in _WORD.finditer(text):
@@ -239,7 +243,7 @@ def _clean(terms, general: Mapping[str, str], keep: tuple[str, ...]):
 _CLEANED = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_spans string, spans string, clean_text string"
 
 
-def remove_personal_data(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", context: int = CONTEXT_WORDS, min_texts: int = MIN_TEXTS, threshold: float = THRESHOLD, general: Mapping[str, str] | None = None, keep: tuple[str, ...] = (), block: int = BLOCK_TERMS) -> DataFrame:
+def remove_personal_data(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", context: int | None = CONTEXT_WORDS, min_texts: int = MIN_TEXTS, threshold: float = THRESHOLD, general: Mapping[str, str] | None = None, keep: tuple[str, ...] = (), block: int = BLOCK_TERMS) -> DataFrame:
     """doc_id, counts of each kind, base_spans, spans (with terms), clean_text for every row; `keep` names
     columns of strings that are carried along.
 
@@ -249,7 +253,7 @@ def remove_personal_data(docs: DataFrame, text: str = "text", doc_id: str = "doc
     general name that `general` has for them, or by a mark.
 
     Spans are kind:start:end in code points, joined by commas. Null texts are empty and have no spans. Repeated rows
-    are scanned each for itself and counted as documents. An empty table gives no rows. More terms than `block` are
+    are scanned each for itself and counted as one text. An empty table gives no rows. More terms than `block` are
     handled in several passes."""
     spark = docs.sparkSession
     rows = text_columns(docs, text, doc_id, keep)

@@ -73,3 +73,14 @@ def test_odd_rows(odd_docs, no_docs):
     got = D.digest(D.remove_personal_data(odd_docs)).collect()
     assert len(got) == 11 and all(r["spans"] == "" for r in got)
     assert D.remove_personal_data(no_docs).count() == 0
+
+
+def test_a_value_in_one_text(spark):
+    """A single text gives the terms away that only it has, of any kind and at any distance, and copies of it change nothing."""
+    far = " ".join(f"common{i % 5}" for i in range(40))
+    odd = f"o'brien x-9 नमस्ते 42b q\u00a0z {far} joe@corp.example.com"
+    rows = [(i, f"common{i % 5} {far} filler{i // 2}") for i in range(200)] + [(300 + i, odd) for i in range(40)]
+    got = {(r["term"], r["entity"]) for r in D.disclosing_terms(D.text_columns(spark.createDataFrame(rows, "doc_id long, text string"))).collect()}
+    assert got == {(t, "email:joe@corp.example.com") for t in ("o'brien", "x-9", "नमस्ते", "42b", "q\u00a0z")}
+    few = spark.createDataFrame(rows[:5] + rows[-1:], "doc_id long, text string")
+    assert D.disclosing_terms(D.text_columns(few)).count() == 0
