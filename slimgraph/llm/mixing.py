@@ -72,8 +72,8 @@ def epoch_key(seed: int, epoch: Column, doc_id: Column) -> Column:
     return F.md5(F.concat_ws("|", F.lit(str(seed)), epoch.cast("string"), F.coalesce(doc_id.cast("string"), F.lit(""))).cast("binary"))
 
 
-def mix_sources(docs: DataFrame, fraction: float | None = None, budget: int | None = None, weights: Mapping[str, Mapping[str, int]] | None = None, max_epochs: int = 1, seed: int = SEED, domain: Column | None = None, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id, domain, language, source, n_tokens, quota, full_epochs, taken_tokens for every row.
+def mix_sources(docs: DataFrame, fraction: float | None = None, budget: int | None = None, weights: Mapping[str, Mapping[str, int]] | None = None, max_epochs: int = 1, seed: int = SEED, domain: Column | None = None, text: str = "text", doc_id: str = "doc_id", keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, domain, language, source, n_tokens, quota, full_epochs, taken_tokens, and the columns in keep, for every row.
 
     The budget is `budget` tokens, or `fraction` of all tokens. It is shared down the tree of
     domain, language and source by the target weights. A leaf takes its quota from seeded
@@ -91,7 +91,7 @@ def mix_sources(docs: DataFrame, fraction: float | None = None, budget: int | No
     where = F.coalesce(domain, F.lit("none")) if domain is not None else F.lit("all")
     rows = docs.select(
         F.col(doc_id).cast("long").alias("doc_id"), where.alias("domain"), F.coalesce("lang", F.lit("none")).alias("language"),
-        F.coalesce("source", F.lit("none")).alias("source"), token_count(F.col(text)).alias("n_tokens"),
+        F.coalesce("source", F.lit("none")).alias("source"), token_count(F.col(text)).alias("n_tokens"), *keep,
     )
     rows = written(rows, "mix-rows")
     leaves = rows.groupBy(*LEVELS).agg(F.sum("n_tokens").alias("tokens"))
@@ -110,5 +110,5 @@ def mix_sources(docs: DataFrame, fraction: float | None = None, budget: int | No
     edge = spot.where(ends).withColumn("ahead", F.col("before") + F.coalesce(F.sum("n_tokens").over(inner), F.lit(0)))
     edge = edge.withColumn("part", F.greatest(F.lit(0), F.least("n_tokens", F.col("prefix_tokens") - F.col("ahead"))))
     rest = spot.where(~ends).withColumn("part", F.when(F.col("before") + F.col("held") <= F.col("prefix_tokens"), F.col("n_tokens")).otherwise(F.lit(0)))
-    cols = ["doc_id", *LEVELS, "n_tokens", "quota", "full_epochs", (F.col("full_epochs") * F.col("n_tokens") + F.col("part")).cast("long").alias("taken_tokens")]
+    cols = ["doc_id", *LEVELS, "n_tokens", "quota", "full_epochs", (F.col("full_epochs") * F.col("n_tokens") + F.col("part")).cast("long").alias("taken_tokens"), *keep]
     return edge.select(*cols).unionByName(rest.select(*cols))

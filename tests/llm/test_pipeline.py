@@ -58,3 +58,15 @@ def test_near_copies_at_five_words(spark):
     texts = [*pair(1, 50, 25), *pair(2, 70, 20, 40)]
     docs = spark.createDataFrame([(i, t, "en", "src0", len(t)) for i, t in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
     assert sorted(r["doc_id"] for r in pipeline.near_duplicates(spark, docs, "").collect()) == [0, 2, 3]
+
+
+def test_stages_decide_on_rows(spark):
+    """Documents without an id pass each stage, and rows that share an id are judged apart."""
+    good = lambda i: " ".join(f"word{(7 * i + k) % 23}and{i}" for k in range(20))
+    texts = [(None, good(0)), (None, good(1)), (None, good(1)), (3, good(3)), (3, good(4)), (3, "too short"), (5, good(1))]
+    docs = spark.createDataFrame([(i, t, "en", "src0", len(t)) for i, t in texts], "doc_id long, text string, lang string, source string, n_chars long")
+    found = lambda df: sorted(((r["doc_id"] or 0, r["text"]) for r in df.collect()))
+    kept = written(pipeline.quality(spark, docs, ""), "q")
+    assert found(kept) == sorted((i or 0, t) for i, t in texts if t != "too short")
+    assert found(pipeline.near_duplicates(spark, kept, "")) == sorted([(0, good(0)), (3, good(3)), (3, good(4)), (5, good(1))])
+    assert {i for i, _ in found(pipeline.mix(spark, docs.where("doc_id is null"), ""))} == {0}
