@@ -27,8 +27,12 @@ SIGNATURE = 64
 FULL = 65535
 #: Longer lists do not pair their members but go on to what these have beyond the list's smallest set.
 LONG_LIST = 32
-#: Sets in a block of a long list: two blocks meet in a task.
-CELL_BLOCK = 512
+#: Sets in a block of a long list, and elements of them: two blocks meet in a task.
+CELL_BLOCK, CELL_ELEMENTS = 1024, 1_000_000
+#: Readings of inverted lists at most; and the least share by which the members of long lists fall from one to the next, else they are dealt into cells.
+READINGS, SHRINK = 4, 0.5
+#: Values in so many sets of a cell are counted by matrix products, over so many columns at once.
+OFTEN, COLUMNS = 16, 4096
 #: More ids than this are matched to texts by a shuffled join, not a broadcast.
 BROADCAST_IDS = 2_000_000
 
@@ -254,22 +258,59 @@ def _beyond(percent: int, common):
     return run
 
 
+def overlaps(sets: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of sets i < j, at [i, j]: values in many sets by matrix products over runs of columns, others by their pairs of sets."""
+    m = len(sets)
+    _, code, seen = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    row = np.repeat(np.arange(m), [len(x) for x in sets])
+    order = np.argsort(code, kind="stable")
+    code, row = code[order], row[order]
+    often = seen >= OFTEN
+    same = np.zeros((m, m), np.float32)
+    column, use = np.cumsum(often) - 1, often[code]
+    c, r = column[code[use]], row[use]
+    for start in range(0, int(often.sum()), COLUMNS):
+        i, j = np.searchsorted(c, [start, start + COLUMNS])
+        held = np.zeros((m, min(COLUMNS, int(c[j - 1]) + 1 - start)), np.float32)
+        held[r[i:j], c[i:j] - start] = 1
+        same += held @ held.T
+    use = ~often[code] & (seen[code] > 1)
+    c, r = code[use], row[use]
+    for step in range(1, min(OFTEN - 1, len(c))):
+        hit = c[step:] == c[:-step]
+        same += np.bincount(r[:-step][hit] * m + r[step:][hit], minlength=m * m).reshape(m, m)
+    return same
+
+
+def _cell_partners(percent: int):
+    """Of one cell the members that may link with one of another component: by sizes, signatures and bands."""
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame.sort_values("n", kind="stable")
+        held = np.frombuffer(b"".join(frame["signature"]), "<u2").reshape(len(frame), -1)
+        size, component, own = frame["n"].to_numpy(), frame["component"].to_numpy(), frame["own"].to_numpy()
+        full, total = (held == FULL).any(axis=1), held.sum(axis=1, dtype=np.int64)
+        may = np.zeros(len(frame), bool)
+        for i in range(len(frame)):
+            end = np.searchsorted(size, 100 * size[i] // percent, "right")
+            # Both are visitors from the band below: they meet there.
+            other = i + 1 + np.flatnonzero((component[i + 1 : end] != component[i]) & (own[i + 1 : end] | own[i]))
+            fits = (100 + percent) * np.minimum(held[other], held[i]).sum(axis=1, dtype=np.int64) >= percent * (total[other] + total[i])
+            other = other[fits | full[other] | full[i]]
+            may[other] = True
+            may[i] |= len(other) > 0
+        return frame.loc[may, ["key", "band", "i", "j", "doc_id", "component"]]
+
+    return run
+
+
 def _cell_links(percent: int):
-    """Links between components among the sets of one cell of a long list, enough to join what is linked: overlaps by one matrix product."""
+    """Links between components among the sets of one cell, enough to join what is linked."""
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        frame = frame.drop_duplicates("doc_id")
         sets = [np.frombuffer(x, np.uint64) for x in frame["elements"]]
-        size = np.array([len(x) for x in sets])
-        value, code, seen = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
-        row = np.repeat(np.arange(len(sets)), size)
-        shared = np.cumsum(seen > 1) - 1
-        held = np.zeros((len(sets), int((seen > 1).sum())), np.float32)
-        use = seen[code] > 1
-        held[row[use], shared[code[use]]] = 1
-        same = np.rint(held @ held.T).astype(np.int64)
-        component = frame["component"].to_numpy()
-        near = (100 * same >= percent * (size[:, None] + size[None, :] - same)) & (component[:, None] != component[None, :])
+        size, component = np.array([len(x) for x in sets]), frame["component"].to_numpy()
+        same = overlaps(sets)
         up = {c: c for c in component.tolist()}
 
         def top(c):
@@ -279,11 +320,13 @@ def _cell_links(percent: int):
             return c
 
         ids, out = frame["doc_id"].tolist(), []
-        for i, j in zip(*np.nonzero(np.triu(near)), strict=True):
-            x, y = top(component[i]), top(component[j])
-            if x != y:
-                up[x] = y
-                out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
+        for i in range(len(sets)):
+            near = 100 * same[i, i + 1 :] >= percent * (size[i] + size[i + 1 :] - same[i, i + 1 :])
+            for j in i + 1 + np.flatnonzero(near & (component[i + 1 :] != component[i])):
+                x, y = top(component[i]), top(component[j])
+                if x != y:
+                    up[x] = y
+                    out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
     return run
@@ -303,21 +346,31 @@ class Verifier:
 
     def with_sets(self, pairs: DataFrame) -> DataFrame:
         """pairs (a, b, ...), written, with both sets as x and y."""
-        ids = written(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct(), "pair-ids")
+        return _both(pairs, self.sets_of(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct()), "elements")
+
+    def sets_of(self, ids: DataFrame) -> DataFrame:
+        """doc_id, elements of the documents in ids (doc_id, distinct)."""
+        ids = written(ids, "set-ids")
         side = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-        made = self.rows.join(side, "doc_id", "left_semi").mapInPandas(_sets(self.k), "doc_id long, elements binary")
-        return _both(pairs, written(made, "sets"), "elements")
+        return written(self.rows.join(side, "doc_id", "left_semi").mapInPandas(_sets(self.k), "doc_id long, elements binary"), "sets")
 
     def cells(self, members: DataFrame) -> DataFrame:
-        """Links inside lists too long to pair their members: (key, doc_id, c, component), dealt into cells of two blocks each."""
-        ids = written(members.select("doc_id").distinct(), "cell-ids")
-        made = self.rows.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, "doc_id", "left_semi").mapInPandas(_sets(self.k), "doc_id long, elements binary")
-        blocks = F.ceil(F.col("c") / CELL_BLOCK).cast("long")
-        own = members.withColumn("blocks", blocks).withColumn("own", F.pmod(F.xxhash64("doc_id"), F.col("blocks")))
-        one = own.where("blocks = 1").select("key", F.lit(0).cast("long").alias("i"), F.lit(0).cast("long").alias("j"), "doc_id", "component")
-        spread = own.where("blocks > 1").select("key", "doc_id", "component", "own", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("other"))
-        spread = spread.select("key", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "doc_id", "component")
-        return written(one.unionByName(spread).join(made, "doc_id").groupBy("key", "i", "j").applyInPandas(_cell_links(self.percent), "a long, b long").distinct(), "cell-links")
+        """Links inside lists too long to pair their members: (key, doc_id, n, component), distinct.
+
+        Sets that can link are in one band of sizes or in neighbouring ones. A cell has the members of a band, and the
+        band below as visitors; one of too many members or elements is cut into blocks, two of which make a cell.
+        Cells see signatures first, and the sets of those members only that these leave a partner in another component."""
+        width = math.log(100 / self.percent) * (1 + 1e-9)  # a little more, so that rounding sets no two that can link two bands apart
+        own = members.withColumn("band", F.floor(F.log(F.col("n").cast("double")) / width)).withColumn("own", F.lit(True))
+        both = own.unionByName(own.withColumn("band", F.col("band") + 1).withColumn("own", F.lit(False)))
+        wide = both.groupBy("key", "band").agg(F.greatest(F.ceil(F.count("*") / CELL_BLOCK), F.ceil(F.sum("n") / CELL_ELEMENTS)).cast("long").alias("blocks"), F.max("own").alias("used"), F.min("component").alias("c0"), F.max("component").alias("c1"))
+        dealt = both.join(wide.where("used and c0 <> c1").drop("used", "c0", "c1"), ["key", "band"]).withColumn("at", F.pmod(F.xxhash64("doc_id"), F.col("blocks")))
+        dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+        dealt = dealt.select("key", "band", F.least("at", "other").alias("i"), F.greatest("at", "other").alias("j"), "doc_id", "n", "component", "own")
+        shape = "key long, band long, i long, j long, doc_id long, component long"
+        may = written(dealt.join(self.signatures, "doc_id").groupBy("key", "band", "i", "j").applyInPandas(_cell_partners(self.percent), shape), "cell-partners")
+        sets = self.sets_of(may.select("doc_id").distinct())
+        return written(may.join(sets, "doc_id").groupBy("key", "band", "i", "j").applyInPandas(_cell_links(self.percent), "a long, b long").distinct(), "cell-links")
 
     def links(self, pairs: DataFrame) -> DataFrame:
         """pairs: (a, b), distinct and written."""
@@ -329,8 +382,8 @@ def _fits(a: Column, b: Column, percent: int) -> Column:
     return 100 * F.least(a, b) >= percent * F.greatest(a, b)
 
 
-def _read_lists(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent: int, common, last: bool) -> tuple[DataFrame, DataFrame, DataFrame | None]:
-    """Links and components after a reading of inverted lists (key, doc_id, n), and the lists to read next, if any."""
+def _read_lists(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Links and components after a reading of inverted lists (key, doc_id, n), and the members of long lists in which components still meet: (key, doc_id, n, component), the key being the smallest set."""
     # Most lists have one member: those go before the others are sorted for their smallest. Of lists with the same members
     # (the shingles of one passage, or of one pair of copies) one is read.
     several = heavy.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key")
@@ -356,18 +409,30 @@ def _read_lists(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent:
     cross = cross.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
     cross = written(cross.join(star, ["a", "b"], "left_anti"), "cross-pairs")
     found = verifier.links(cross)
-    if last and not long.isEmpty():
-        found = found.union(verifier.cells(long.select("key", "doc_id", "c", "component")))
+    # Long lists with one smallest set are one from here on: a document is in few of them, but in a list for each of its prefix's elements.
+    long = written(long.select(F.col("top.doc_id").alias("key"), "doc_id", "n", "component").distinct(), "long-lists")
     if not found.isEmpty():
         links = written(links.union(found).distinct(), "links")
         labels = connected_components(links, tag="cross")
-    if last:
-        return links, labels, None
-    long = long.where(F.col("doc_id") != F.col("top.doc_id"))
-    long = written(long.select(F.col("top.doc_id").alias("a"), F.col("doc_id").alias("b")).distinct(), "long-members")
-    if long.isEmpty():
-        return links, labels, None
-    return links, labels, written(verifier.with_sets(long).mapInPandas(_beyond(percent, common), "key long, doc_id long, n long").distinct(), "beyond")
+        long = written(long.drop("component").join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("key", "doc_id", "n", F.coalesce("component", "doc_id").alias("component")), "long-lists")
+    return links, labels, long
+
+
+def _read_all(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent: int, common) -> DataFrame:
+    """Components after all readings: what is long is read on while it shrinks, then dealt into cells."""
+    before = math.inf
+    for reading in range(READINGS):
+        links, labels, long = _read_lists(heavy, links, verifier, percent)
+        members = long.count()
+        if not members:
+            return labels
+        if reading == READINGS - 1 or members > SHRINK * before:
+            break
+        before = members
+        pairs = written(long.where("key <> doc_id").select(F.col("key").alias("a"), F.col("doc_id").alias("b")), "long-members")
+        heavy = written(verifier.with_sets(pairs).mapInPandas(_beyond(percent, common), "key long, doc_id long, n long").distinct(), "beyond")
+    found = verifier.cells(long)
+    return labels if found.isEmpty() else connected_components(links.union(found), tag="cells")
 
 
 def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, text: str = "text", doc_id: str = "doc_id", boundary: int | None = None) -> DataFrame:
@@ -380,13 +445,13 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = S
     common are linked without further test. The others are heavy: the prefixes of their elements, in one order, go into
     inverted lists, and every link has a list in common.
 
-    A list is read in two rounds, so that none emits all its pairs and no link that could join two components is skipped.
+    A list is read in rounds, so that none emits all its pairs and no link that could join two components is skipped.
     First every member is tested against the list's smallest set r, which joins most of a large group with as
     many tests as members. Then, in short lists, only members outside the list's largest
     component meet the members of other components. In long lists: if x does not link with r, and v is no smaller than r, an overlap of
     x and v inside r alone would be too small for a link; so x and v share an element that r has not, and they meet in the
-    lists of such elements, which are read in the same way. What is long even then is dealt into cells of two bounded
-    blocks, which give no pairs but a spanning set of links.
+    lists of such elements, which are read in the same way, as long as what is long falls by half. The rest is dealt into
+    cells of near sizes and bounded blocks, which give no pairs but a spanning set of links.
 
     Rows without words have an empty set and are their own component, as are null texts. Repeated rows have equal
     sets; rows that repeat an id with different texts join their components. Extra columns are ignored, and an empty
@@ -403,7 +468,9 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = S
     only = lambda df, side, n: df.join(F.broadcast(side) if n else side, "doc_id", "left_semi")
     if boundary is None:
         counted = {r["n"]: r["count"] for r in sets.where(F.col("n") <= 2 * MOST_LIGHT).groupBy("n").count().collect()}
-        boundary = choose_boundary(counted, 4.0, percent)
+        lists = profile.where(F.col("key").isNotNull() & (F.col("n") <= 2 * MOST_LIGHT)).join(F.broadcast(ids) if few else ids, "doc_id", "left_semi").groupBy("key").count()
+        met = lists.agg((F.sum(F.col("count") * F.col("count")) / F.sum("count")).alias("met")).first()["met"]
+        boundary = choose_boundary(counted, met or 1.0, percent)
 
     # Light: all of a key are linked through each other, if both sides are there or the sizes are equal.
     short = written(sets.where(F.col("n") <= boundary).select(F.col("rep").alias("doc_id")).distinct(), "light-ids")
@@ -426,10 +493,6 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = S
 
     same_id = sizes.where(F.col("doc_id") != NULL_ID).join(sets, ["n", "f1", "f2"]).where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
     verifier = Verifier(rows, only(profile.where("key is null"), ids, few).select("doc_id", "signature"), shingle, percent)
-    links = written(edges.union(same_id).distinct(), "links")
-    for last in (False, True):
-        links, labels, heavy = _read_lists(heavy, links, verifier, percent, common, last)
-        if heavy is None:
-            break
+    labels = _read_all(heavy, written(edges.union(same_id).distinct(), "links"), verifier, percent, common)
     out = sizes.join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left")
     return out.select(id_back("doc_id"), F.col("n").alias("n_shingles"), id_back(F.coalesce("component", "doc_id")).alias("component_id"))

@@ -1,6 +1,7 @@
 import random
 from itertools import combinations
 
+import numpy as np
 import pytest
 
 from slimgraph.llm import setjoin as S
@@ -61,6 +62,27 @@ def test_components_equal_brute_force(spark, monkeypatch, seed, long_list, bound
     assert sorted(map(tuple, got)) == brute(rows)
 
 
+@pytest.mark.parametrize("seed,block,elements,readings,percent", [(4, 4, 10**6, 1, 85), (5, 1000, 300, 1, 80), (6, 7, 2000, 2, 85), (7, 1000, 10**6, 1, 60)])
+def test_cells_of_several_blocks(spark, monkeypatch, seed, block, elements, readings, percent):
+    """Every list of three members is long, and goes to cells after the first reading or the second."""
+    for name, value in (("LONG_LIST", 2), ("CELL_BLOCK", block), ("CELL_ELEMENTS", elements), ("READINGS", readings), ("SHRINK", 1.0), ("OFTEN", 5), ("COLUMNS", 16)):
+        monkeypatch.setattr(S, name, value)
+    cells, seen = S.Verifier.cells, []
+    monkeypatch.setattr(S.Verifier, "cells", lambda self, members: seen.append(members.count()) or cells(self, members))
+    rows = texts(seed)
+    got = S.jaccard_components(spark.createDataFrame(rows, "doc_id long, text string"), percent=percent, boundary=0).collect()
+    assert sorted(map(tuple, got)) == brute(rows, percent)
+    assert seen and seen[0] > 2 * min(block, 50)
+
+
+def test_overlaps_equal_sets(monkeypatch):
+    monkeypatch.setattr(S, "COLUMNS", 7)
+    r = random.Random(8)
+    sets = [sorted(r.sample(range(200), r.randrange(1, 60))) for _ in range(40)]
+    same = S.overlaps([np.array(s, np.uint64) for s in sets])
+    assert all(same[i, j] == len(set(sets[i]) & set(sets[j])) for i, j in combinations(range(40), 2))
+
+
 def test_light_sets_of_all_sizes(spark):
     r = random.Random(5)
     rows = []
