@@ -43,24 +43,50 @@ def test_counts_of_documents(spark, small, odd_docs, no_docs):
     assert count_pieces(no_docs, PATH).count() == 0
 
 
+def recall(rows, got, k=20):
+    """Share of the true nearest that were found; scores and order are checked on the way."""
+    ids, x = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], float)
+    mine = {}
+    for r in sorted(got, key=lambda r: (r["query_id"], r["rank"])):
+        mine.setdefault(r["query_id"], []).append((r["vec_id"], r["score"]))
+    assert sorted(mine) == sorted(i for i in ids if i % 20 == 0)
+    hits, at = 0, {i: n for n, i in enumerate(ids.tolist())}
+    for q, found in mine.items():
+        score = x @ x[at[q]]
+        best = [i for i in ids[np.lexsort((ids, -score))] if i != q][:k]
+        hits += len(set(best) & {v for v, _ in found})
+        assert all(abs(s - score[at[v]]) < 1e-12 for v, s in found) and found == sorted(found, key=lambda f: (-f[1], f[0])) and len(found) == k
+    return hits / (k * len(mine))
+
+
 def test_recall(spark, sf):
-    rows = spark.read.parquet(f"{sf}/embeddings.parquet")
-    frame = rows.toPandas()
-    x, ids = np.stack(frame["embedding"]).astype(float), frame["vec_id"].to_numpy()
-    got = {}
-    for r in ann.nearest(rows, block_rows=100).collect():
-        got.setdefault(r["query_id"], {})[r["rank"]] = (r["vec_id"], r["score"])
-    queries = [i for i in ids if i % 20 == 0]
-    assert sorted(got) == sorted(queries)
-    hits = 0
-    for q in queries:
-        score = dict(zip(ids, x @ x[list(ids).index(q)], strict=True))
-        best = sorted((i for i in ids if i != q), key=lambda i: (-score[i], i))[:20]
-        mine = [got[q][k][0] for k in range(1, 21)]
-        hits += len(set(best) & set(mine))
-        assert all(abs(got[q][k][1] - score[got[q][k][0]]) < 1e-12 for k in range(1, 21))
-        assert mine == sorted(mine, key=lambda i: (-got[q][mine.index(i) + 1][1], i))
-    assert hits >= 0.9 * 20 * len(queries)
+    rows, stats = spark.read.parquet(f"{sf}/embeddings.parquet"), {}
+    got = ann.nearest(rows, block_rows=100, stats=stats).collect()
+    assert recall(rows.select("vec_id", "embedding").collect(), got) >= 0.9
+    assert 0 < stats["share"] < 1 and stats["entries"] == 500
+
+
+def test_search_stops_early_on_clusters(spark):
+    """48 blocks' leaves of which most are never verified; other columns bear the operator's own names."""
+    g = np.random.default_rng(3)
+    middle = g.standard_normal((60, 32))
+    x = middle[g.integers(0, 60, 6000)] + 0.05 * g.standard_normal((6000, 32))
+    x = (x / np.linalg.norm(x, axis=1, keepdims=True)).astype(np.float32)
+    rows = [(i, v.tolist(), -1, "x", 0.5) for i, v in enumerate(x)]
+    stats = {}
+    got = ann.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<float>, rep long, block string, score double"), block_rows=500, stats=stats)
+    assert got.columns == ["query_id", "rank", "vec_id", "score"]
+    assert recall(rows, got.collect()) >= 0.9
+    assert stats["queries"] == 300 and stats["share"] < 0.3
+
+
+def test_cells_split_evenly():
+    g = np.random.default_rng(4)
+    points = g.standard_normal((7000, 6))
+    tree = ann.cut_tree(points, 7)
+    held = np.bincount(ann.cells_of(points, tree), minlength=7)
+    assert held.sum() == 7000 and held.min() > 900 and held.max() < 1100
+    assert ann.cells_of(points[:5], None).tolist() == [0] * 5
 
 
 def test_copies_ties_and_unusable_vectors(spark):
@@ -81,3 +107,4 @@ def test_few_candidates_and_repeated_rows(spark):
 
 def test_chi_square():
     assert ann.chi_square_cdf(np.array([7.344, 15.507]), 8) == pytest.approx([0.5, 0.95], abs=1e-3)
+    assert ann.chi_square_quantile(0.95, 8) == pytest.approx(15.507, abs=1e-3)
