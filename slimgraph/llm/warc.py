@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import new_path, written
+from .common import NULL_ID, new_path, written
 
 #: Raw bytes after which a task starts another archive.
 ARCHIVE_BYTES = 256 << 20
@@ -90,7 +90,7 @@ def make_record(page_id, uri: str | None, payload: bytes, first) -> bytes:
     return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
 
-def _write(folder: str, archive_bytes: int, per_record: bool):
+def _write(folder: str, archive_bytes: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         from pyspark import TaskContext
 
@@ -103,7 +103,7 @@ def _write(folder: str, archive_bytes: int, per_record: bool):
                     made.append(f"{folder}/part-{part:06d}-{len(made):04d}.warc.gz")
                     file, raw = SafeFile(made[-1]), 0
                     squeeze = zlib.compressobj(1, zlib.DEFLATED, _GZIP)
-                record = make_record(None if pd.isna(page_id) else page_id, uri, bytes(payload), None if pd.isna(first) else first)
+                record = make_record(None if page_id == NULL_ID else int(page_id), uri, bytes(payload), None if first == NULL_ID else int(first))
                 file.write(squeeze.compress(record))
                 raw += len(record)
                 if raw >= archive_bytes:
@@ -129,8 +129,10 @@ def write_archives(pages: DataFrame, folder: str, min_revisit_bytes: int = 0, ar
     groups = keyed.where(F.octet_length("payload") >= min_revisit_bytes).groupBy("sha").agg(F.min("page_id").alias("first"), F.count("*").alias("n"))
     groups = written(groups.where("n > 1 and first is not null").select("sha", "first"), "equal-payloads")
     joined = keyed.join(F.broadcast(groups) if groups.count() <= BROADCAST_GROUPS else groups, "sha", "left")
-    ready = joined.select("page_id", "uri", "payload", F.when(~F.col("page_id").eqNullSafe(F.col("first")), F.col("first")).alias("first"))
-    return written(ready.mapInPandas(_write(folder, archive_bytes, False), "archive string"), "archives")
+    other = F.when(~F.col("page_id").eqNullSafe(F.col("first")), F.col("first"))
+    # A column of ids with nulls would reach Python as floats, which do not tell large ids apart.
+    ready = joined.select(F.coalesce("page_id", F.lit(NULL_ID)).alias("page_id"), "uri", "payload", F.coalesce(other, F.lit(NULL_ID)).alias("first"))
+    return written(ready.mapInPandas(_write(folder, archive_bytes), "archive string"), "archives")
 
 
 class Inflated:
