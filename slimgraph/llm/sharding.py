@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -17,8 +19,10 @@ DIGITS = 3
 KEY_DIGITS = 48
 #: Sorts after every hex digit: probe + ABOVE is the end of a probe's interval.
 ABOVE = "g"
-#: Rows of one probe interval that a task sorts; larger intervals are dealt by more digits.
+#: Rows that a task sorts; a run of the key order is cut by so many digits that more have one prefix only if their texts are equal.
 BUCKET_ROWS = 200_000
+#: More crowded prefixes, or more buckets, than this are joined by shuffle, not broadcast.
+BROADCAST_BUCKETS = 100_000
 
 
 def sort_key(text: Column, doc_id: Column) -> Column:
@@ -60,6 +64,11 @@ def find_splitters(keys: DataFrame, shards: int = SHARDS, tolerance: float = TOL
     return [settled[k] for k in sorted(settled)]
 
 
+def bucket_digits(rows: int) -> int:
+    """Digits with which uniform keys give buckets of a quarter of BUCKET_ROWS at most, on average."""
+    return min(KEY_DIGITS - 32, max(DIGITS, math.ceil(math.log(max(1, 4 * rows / BUCKET_ROWS), 16))))
+
+
 def shard_documents(docs: DataFrame, shards: int = SHARDS, tolerance: float = TOLERANCE, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """Deal rows into `shards` runs of near-equal bytes in the order of sort_key.
 
@@ -79,15 +88,25 @@ def shard_documents(docs: DataFrame, shards: int = SHARDS, tolerance: float = TO
     keys = written(keys, "keys")
     splitters = find_splitters(keys.select("key", "size"), shards, tolerance)
     shard = sum((F.when(F.col("key") >= F.lit(s), 1).otherwise(0) for s in splitters), F.lit(0)).cast("int")
-    crowded = [r[0] for r in keys.groupBy(F.substring("key", 1, DIGITS).alias("p")).count().where(F.col("count") > BUCKET_ROWS).select("p").collect()]
-    cut = F.when(F.substring("key", 1, DIGITS).isin(crowded), F.substring("key", 1, 32 + DIGITS)).otherwise(F.substring("key", 1, DIGITS)) if crowded else F.substring("key", 1, DIGITS)
-    dealt = keys.withColumn("shard", shard).withColumn("bucket", cut)
-    counts = dealt.groupBy("shard", "bucket").agg(F.count("*").alias("n"))
-    before = F.coalesce(F.sum("n").over(W.partitionBy("shard").orderBy("bucket").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    starts = written(counts.select(F.col("shard").alias("s"), F.col("bucket").alias("b"), before.alias("first")), "starts")
+    digits = bucket_digits(keys.count())
+    prefix = F.substring("key", 1, digits)
+    # Prefixes with too many rows are those of texts with many copies: these are cut by the digits of their ids' hashes, too.
+    crowded = written(keys.groupBy(prefix.alias("prefix")).agg(F.count("*").alias("rows")).where(F.col("rows") > BUCKET_ROWS), "crowded")
+    most = crowded.agg(F.max("rows").alias("most"), F.count("*").alias("n")).head()
+    dealt = keys.withColumn("shard", shard).withColumn("prefix", prefix).withColumn("bucket", prefix)
+    if most["n"]:
+        longer = crowded.select("prefix", F.lit(32 + bucket_digits(most["most"])).alias("longer"))
+        dealt = dealt.join(F.broadcast(longer) if most["n"] <= BROADCAST_BUCKETS else longer, "prefix", "left")
+        dealt = dealt.withColumn("bucket", F.coalesce(F.expr("substring(key, 1, longer)"), F.col("prefix"))).drop("longer")
+    # An interval's rows are counted by bucket, and the buckets' by their first digits, so that no task sums up all buckets of a shard.
+    counts = written(dealt.groupBy("shard", "bucket").agg(F.count("*").alias("n")).withColumn("head", F.substring("bucket", 1, DIGITS)), "buckets")
+    ahead = lambda *by: F.coalesce(F.sum("n").over(W.partitionBy(*by).orderBy("at").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    heads = counts.groupBy("shard", "head").agg(F.sum("n").alias("n")).withColumn("at", F.col("head")).select("shard", "head", ahead("shard").alias("above"))
+    inner = counts.withColumn("at", F.col("bucket")).select("shard", "head", "bucket", ahead("shard", "head").alias("within"))
+    starts = written(inner.join(heads, ["shard", "head"]).select(F.col("shard").alias("s"), F.col("bucket").alias("b"), (F.col("above") + F.col("within")).alias("first")), "starts")
     place = F.row_number().over(W.partitionBy("shard", "bucket").orderBy("key", "doc_id"))
     ranked = dealt.withColumn("place", place)
-    small = starts.count() <= 100_000
+    small = starts.count() <= BROADCAST_BUCKETS
     joined = ranked.join(F.broadcast(starts) if small else starts, (F.col("shard") == F.col("s")) & (F.col("bucket") == F.col("b")))
     return joined.select("doc_id", "size", "text_crc32", "shard", (F.col("first") + F.col("place") - 1).cast("long").alias("slot"))
 

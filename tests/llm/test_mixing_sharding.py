@@ -1,5 +1,6 @@
 import hashlib
 import math
+import random
 import re
 import zlib
 from collections import defaultdict
@@ -105,3 +106,18 @@ def test_a_third_of_equal_texts(spark, monkeypatch):
 def test_shard_odd_rows(odd_docs, no_docs):
     check_shards(odd_docs.collect(), sharding.shard_documents(odd_docs, shards=3).collect(), 3)
     assert sharding.digest(sharding.shard_documents(no_docs)).count() == 0
+
+
+def test_buckets_stay_small(spark, monkeypatch):
+    """Buckets of ten rows: one text has a third of all rows, and slots go on through the buckets that its copies are dealt into."""
+    monkeypatch.setattr(sharding, "BUCKET_ROWS", 10)
+    r = random.Random(3)
+    docs = spark.createDataFrame([(i, "copy" if i % 3 == 0 else f"text {r.random()} " * r.randrange(1, 9)) for i in range(900)], "doc_id long, text string")
+    seen, written = {}, sharding.written
+    monkeypatch.setattr(sharding, "written", lambda df, tag: seen.setdefault(tag, written(df, tag)))
+    check_shards(docs.collect(), sharding.shard_documents(docs, shards=3).collect(), 3)
+    assert seen["crowded"].count() == 1 and seen["buckets"].agg({"n": "max"}).head()[0] <= 10
+
+
+def test_bucket_digits():
+    assert [sharding.bucket_digits(n) for n in (0, 10**6, 10**9, 10**12, 10**30)] == [3, 3, 4, 7, 16]
