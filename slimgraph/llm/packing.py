@@ -19,17 +19,20 @@ from pyspark.sql import types as T
 from .common import chunks, id_back, text_columns, written
 
 WINDOW = 2048
-OPEN_WINDOWS = 32
+#: Open windows of a task that packs documents, and of one that merges leftovers.
+OPEN_WINDOWS, MERGE_WINDOWS = 256, 1024
 END_ID = 1
 #: Leftover windows merged by one task in a round.
 MERGE_FAN = 20_000
+#: In place of a fill: the row is a piece, not a window left open.
+NO_FILL = -1
 #: More moved windows than this are joined by shuffle, not broadcast.
 BROADCAST_WINDOWS = 1_000_000
 
 _PIECES = T.StructType([
     T.StructField("doc_id", T.LongType()), T.StructField("start", T.LongType()), T.StructField("length", T.LongType()),
     T.StructField("tokens", T.BinaryType()), T.StructField("doc_tokens", T.LongType()),
-    T.StructField("window", T.LongType()), T.StructField("offset", T.LongType()),
+    T.StructField("window", T.LongType()), T.StructField("offset", T.LongType()), T.StructField("fill", T.LongType()),
 ])
 
 
@@ -54,6 +57,10 @@ class OpenWindows:
             insort(self.free, (room - size, number))
         return number, self.window - room
 
+    def left(self) -> list[tuple[int, int]]:
+        """(window number, tokens in it) of the windows still open."""
+        return [(number, self.window - room) for room, number in self.free]
+
 
 class WordTokens(dict):
     """Ids of a text from the ids of its white-space words (as bytes), kept for words seen lately.
@@ -140,8 +147,9 @@ def _pack(path: str, window: int, count: int, end_id: int):
                 for at in range(0, len(ids), window):
                     piece = ids[at : at + window]
                     number, offset = open_.put(len(piece))
-                    rows.append((doc, at, len(piece), piece.tobytes(), len(ids), base + number, offset))
+                    rows.append((doc, at, len(piece), piece.tobytes(), len(ids), base + number, offset, NO_FILL))
             yield pd.DataFrame(rows, columns=_PIECES.names)
+        yield pd.DataFrame([(0, 0, 0, b"", 0, base + number, 0, fill) for number, fill in open_.left()], columns=_PIECES.names)
 
     return run
 
@@ -153,8 +161,9 @@ def _merge(window: int, count: int):
             rows = []
             for number, fill in zip(batch["window"], batch["fill"], strict=True):
                 to, shift = open_.put(int(fill))
-                rows.append((number, into.setdefault(to, number), shift))
-            yield pd.DataFrame(rows, columns=["window", "into", "shift"])
+                rows.append((number, into.setdefault(to, number), shift, NO_FILL))
+            yield pd.DataFrame(rows, columns=["window", "into", "shift", "fill"])
+        yield pd.DataFrame([(into[to], into[to], 0, fill) for to, fill in open_.left()], columns=["window", "into", "shift", "fill"])
 
     return run
 
@@ -166,29 +175,26 @@ def pack_documents(docs: DataFrame, tokenizer: str, window: int = WINDOW, open_w
     (little-endian unsigned 32-bit ids), doc_tokens (with the end id), sequence_id, offset.
 
     A task keeps `open_windows` windows. A document is cut into runs of a whole window and a rest;
-    each goes best-fit into an open window, and when it fits in none, the fullest is emitted.
-    Windows that are not full are leftovers; they are merged whole, best-fit, a bounded
-    number per task, in rounds, until a round runs in one task. No window or document is split
-    again and none is dropped.
+    each goes best-fit into an open window, and when it fits in none, the fullest is emitted, which is final.
+    Windows still open at a task's end are leftovers. They are merged whole in the same way, a bounded number per task:
+    what is emitted is final, and what is open at the end goes on to the next round, at most MERGE_WINDOWS of
+    MERGE_FAN, until a round runs in one task. No window or document is split again and none is dropped.
 
     Null texts count as empty and have the end id alone. Repeated rows are packed each for itself.
     An empty table gives no rows. Columns other than the two named are not looked at."""
-    pieces = written(text_columns(docs, text, doc_id).mapInPandas(_pack(tokenizer, window, open_windows, end_id), _PIECES), "pieces")
-    fills = pieces.groupBy("window").agg(F.sum("length").alias("fill"))
-    left = written(fills.where(F.col("fill") < window), "leftover")
+    made = written(text_columns(docs, text, doc_id).mapInPandas(_pack(tokenizer, window, open_windows, end_id), _PIECES), "pieces")
+    pieces = made.where(F.col("fill") == NO_FILL).drop("fill")
+    left = written(made.where(F.col("fill") != NO_FILL).select("window", "fill"), "leftover")
     moved = left.select("window", F.col("window").alias("into"), F.lit(0).cast("long").alias("shift"))
-    tasks = max(1, -(-left.count() // MERGE_FAN))
-    schema = "window long, into long, shift long"
-    while True:
+    tasks = 0
+    while tasks != 1:
+        tasks = max(1, -(-left.count() // MERGE_FAN))
         # Sorting within tasks makes a recomputed task give the same placements.
         dealt = left.repartition(tasks, "window") if tasks > 1 else left.coalesce(1)
-        step = written(dealt.sortWithinPartitions(F.desc("fill"), "window").mapInPandas(_merge(window, OPEN_WINDOWS * 32), schema), "merge")
-        further = step.select(F.col("window").alias("into"), F.col("into").alias("into2"), F.col("shift").alias("shift2"))
+        step = written(dealt.sortWithinPartitions(F.desc("fill"), "window").mapInPandas(_merge(window, MERGE_WINDOWS), "window long, into long, shift long, fill long"), "merge")
+        further = step.where(F.col("fill") == NO_FILL).select(F.col("window").alias("into"), F.col("into").alias("into2"), F.col("shift").alias("shift2"))
         moved = written(moved.join(further, "into", "left").select("window", F.coalesce("into2", "into").alias("into"), (F.col("shift") + F.coalesce("shift2", F.lit(0))).alias("shift")), "moved")
-        if tasks == 1:
-            break
-        left = written(left.join(step, "window").groupBy(F.col("into").alias("window")).agg(F.sum("fill").alias("fill")).where(F.col("fill") < window), "leftover")
-        tasks = min(tasks - 1, max(1, -(-left.count() // MERGE_FAN)))
+        left = step.where(F.col("fill") != NO_FILL).select("window", "fill")
     # A few windows a task are moved: their number is checked, so that the tokens are not shuffled for them.
     placed = pieces.join(F.broadcast(moved) if moved.count() <= BROADCAST_WINDOWS else moved, "window", "left")
     return placed.select(

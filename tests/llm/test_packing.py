@@ -45,10 +45,22 @@ def test_round_trip(spark, sf):
     assert row["ids_crc32"] == zlib.crc32(bytes(pieces.where(f"doc_id = {row['doc_id']} and start = {row['start']}").head()["tokens"]))
 
 
-def test_small_windows_merge_in_rounds(spark, sf, monkeypatch):
-    monkeypatch.setattr(packing, "MERGE_FAN", 20)
-    docs = spark.read.parquet(f"{sf}/documents.parquet").limit(300)
-    check(docs, packing.pack_documents(docs, PATH, window=256, open_windows=40), 256)
+def test_leftovers_merge_in_few_rounds(spark, sf, monkeypatch):
+    """Many tasks, each with windows left open: a round keeps a quarter of them at most, and no task sees more than its share."""
+    monkeypatch.setattr(packing, "MERGE_FAN", 40)
+    monkeypatch.setattr(packing, "MERGE_WINDOWS", 10)
+    seen, written = {}, packing.written
+    monkeypatch.setattr(packing, "written", lambda df, tag: seen.setdefault(tag, []).append(written(df, tag)) or seen[tag][-1])
+    docs = spark.read.parquet(f"{sf}/documents.parquet").limit(300).repartition(30)
+    docs = written(docs, "dealt")
+    pieces = packing.pack_documents(docs, PATH, window=256, open_windows=20)
+    check(docs, pieces, 256)
+    left = [seen["leftover"][0].count(), *(r.where(f"fill <> {packing.NO_FILL}").count() for r in seen["merge"])]
+    assert left[0] > 60 and len(seen["merge"]) <= 4
+    assert all(b <= 10 * max(1, -(-a // 40)) for a, b in zip(left, left[1:], strict=False))
+    # What a task emits is final: a window is moved only if it was open at a task's end.
+    open_ = {r["window"] for r in seen["leftover"][0].collect()}
+    assert {r["window"] for r in seen["moved"][-1].collect()} == open_
 
 
 def test_odd_rows(odd_docs, no_docs):
