@@ -24,8 +24,13 @@ SIGNIFICANT = 10.83
 HELD_TERMS = 200_000
 #: Share of an entity's information that a term may give away.
 THRESHOLD = 0.95
-#: Terms sent to the workers at once; more are worked through in blocks.
-BLOCK_TERMS = 500_000
+#: More terms than this are joined to texts, not broadcast; and so many of the most frequent other terms are left out before.
+BLOCK_TERMS, OFTEN_TERMS = 500_000, 100_000
+#: Shortest stem that stands for a term.
+STEM = 3
+
+#: Ends a stem that stands for a term.
+FAMILY = "\u2026"
 
 KINDS = ("email", "ip", "card", "phone", "term")
 MASKS = {"email": "[EMAIL]", "ip": "[IP]", "card": "[CARD]", "phone": "[PHONE]", "term": "[TERM]"}
@@ -154,21 +159,13 @@ def _outside(starts: list[int], words: list[tuple[int, int]], span: Span) -> tup
     return first, bisect_left(starts, span[1])
 
 
-def _blocks(terms: DataFrame, block: int = BLOCK_TERMS) -> Iterator[list]:
-    """Rows of a table in blocks of bounded size, by the hash of the term."""
-    n = max(1, math.ceil(terms.count() / block))
-    for i in range(n):
-        part = terms if n == 1 else terms.where(F.pmod(F.xxhash64("term"), F.lit(n)) == i)
-        yield part.collect()
-
-
 def _likelihood(both: Column, one: Column, other: Column, n: Column) -> Column:
     """Log-likelihood ratio of a two-by-two table against independence."""
     part = lambda k, a, b: F.when(k > 0, k * F.log(k * n / (a * b))).otherwise(0.0)
     return 2 * (part(both, one, other) + part(one - both, one, n - other) + part(other - both, n - one, other) + part(n - one - other + both, n - one, n - other))
 
 
-def disclosing_terms(rows: DataFrame, context: int | None = CONTEXT_WORDS, min_texts: int = MIN_TEXTS, threshold: float = THRESHOLD, block: int = BLOCK_TERMS) -> DataFrame:
+def disclosing_terms(rows: DataFrame, context: int | None = CONTEXT_WORDS, min_texts: int = MIN_TEXTS, threshold: float = THRESHOLD) -> DataFrame:
     """(term, entity, share): terms that give away more than `threshold` of an entity's information.
 
     rows: (doc_id, text). An entity is one personal value; n(e) and n(t, e) are the distinct texts that mention it, and
@@ -177,6 +174,28 @@ def disclosing_terms(rows: DataFrame, context: int | None = CONTEXT_WORDS, min_t
     log(n / n(e)) is all there is to tell; share is their ratio. An entity may have a single text. In place of
     a number of texts, a pair must be more than chance by its likelihood ratio, which a single shared text
     is from some hundred texts on; `min_texts` asks for more."""
+    return _judged(rows, context, min_texts, threshold)[0].select("term", "entity", "share")
+
+
+def general_names(found: DataFrame, counted: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """(term, general): for each disclosing term the longest stem that tells no more than allowed, or null.
+
+    A stem stands for all terms that begin with it, so as many texts have it as have any one of them. From
+    n(stem) >= n(t) of its most frequent term t, the share that it tells of entity e is at most log(n / n(t)) / log(n / n(e));
+    a stem is good if that is at most the threshold for every entity the term discloses."""
+    own = found.groupBy("term").agg(F.max("entity_texts").alias("entity_texts"), F.max("n").alias("n"))
+    stems = lambda df: df.withColumn("stem", F.explode(F.expr(f"transform(sequence({STEM}, char_length(term) - 1), k -> substring(term, 1, k))")))
+    mine = stems(own.where(F.char_length("term") > STEM))
+    every = counted.where((F.col("entity") == "") & (F.char_length("term") >= STEM)).select("term", "texts")
+    every = every.withColumn("stem", F.explode(F.expr(f"transform(sequence({STEM}, char_length(term)), k -> substring(term, 1, k))")))
+    held = every.groupBy("stem").agg(F.max("texts").alias("texts"))
+    good = mine.join(held, "stem").where(F.log(F.col("n") / F.col("texts")) <= threshold * F.log(F.col("n") / F.col("entity_texts")))
+    best = good.groupBy("term").agg(F.max_by("stem", F.char_length("stem")).alias("stem"))
+    return own.join(best, "term", "left").select("term", F.concat("stem", F.lit(FAMILY)).alias("general"))
+
+
+def _judged(rows: DataFrame, context: int | None, min_texts: int, threshold: float) -> tuple[DataFrame, DataFrame]:
+    """Disclosing terms with their counts, and the counts of all terms."""
     texts = rows.select("text").distinct()
     emitted = texts.mapInPandas(_counts(context), "entity string, term string, texts long")
     counted = written(emitted.groupBy("entity", "term").agg(F.sum("texts").alias("texts")), "term-counts")
@@ -188,10 +207,11 @@ def disclosing_terms(rows: DataFrame, context: int | None = CONTEXT_WORDS, min_t
     told = F.log(F.col("both") * n / (F.col("term_texts") * F.col("entity_texts")))
     judged = judged.withColumn("share", told / F.log(F.lit(float(n)) / F.col("entity_texts")))
     sure = _likelihood(F.col("both"), F.col("entity_texts"), F.col("term_texts"), F.lit(float(n))) >= SIGNIFICANT
-    return written(judged.where((F.col("share") >= threshold) & sure).select("term", "entity", "share"), "disclosing")
+    some = judged.where((F.col("share") >= threshold) & sure).select("term", "entity", "share", "term_texts", "entity_texts", F.lit(float(n)).alias("n"))
+    return written(some, "disclosing"), counted
 
 
-def sanitise(text: str, spans: list[Span], general: Mapping[str, str]) -> str:
+def sanitise(text: str, spans: list[Span], general: Mapping[str, str | None]) -> str:
     """Personal values give way to their kind; terms to their general name, or to a mark where there is none. Of overlapping spans the outer union is replaced once."""
     out, pos, i = [], 0, 0
     while i < len(spans):
@@ -201,7 +221,7 @@ def sanitise(text: str, spans: list[Span], general: Mapping[str, str]) -> str:
         while i < len(spans) and spans[i][0] < end:
             end = max(end, spans[i][1])
             i += 1
-        out += [text[pos:start], general.get(value.lower(), MASKS[kind]) if kind == "term" else MASKS[kind]]
+        out += [text[pos:start], general.get(value.lower()) or MASKS[kind] if kind == "term" else MASKS[kind]]
         pos = end
     return "".join([*out, text[pos:]])
 
@@ -211,7 +231,7 @@ def joined(spans: Iterable[Span]) -> str:
 
 
 def term_spans(text: str, terms) -> list[Span]:
-    if not terms or not ({term_of(w) for w in set(_WORD.findall(text))} & terms):
+    if not terms or terms.keys().isdisjoint({term_of(w) for w in set(_WORD.findall(text))}):
         return []
     out = []
     for m in _WORD.finditer(text):
@@ -223,19 +243,35 @@ def term_spans(text: str, terms) -> list[Span]:
     return out
 
 
-def _clean(terms, general: Mapping[str, str], keep: tuple[str, ...]):
+_COLUMNS = ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_spans", "spans", "clean_text"]
+
+
+def _clean(terms, keep: tuple[str, ...]):
+    """terms: a broadcast of term -> general name or None; or None where each row brings its own, as term=name lines."""
+
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in chunks(batches):
             rows = []
             for row in batch.itertuples(index=False):
                 text = row.text
+                known = terms.value if terms is not None else {t: g or None for t, _, g in (x.partition("\0") for x in row.terms)} if row.terms is not None else {}
                 base = base_spans(text)
-                every = sorted(base + term_spans(text, terms.value), key=lambda s: (s[0], KINDS.index(s[2]), s[1]))
+                every = sorted(base + term_spans(text, known), key=lambda s: (s[0], KINDS.index(s[2]), s[1]))
                 kinds = [s[2] for s in base]
-                clean = sanitise(text, every, general) if every else text
+                clean = sanitise(text, every, known) if every else text
                 rows.append((row.doc_id, *(kinds.count(k) for k in KINDS[:4]), joined(base), joined(every), clean))
-            out = pd.DataFrame(rows, columns=["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_spans", "spans", "clean_text"])
-            yield out.assign(**{k: batch[k].to_numpy() for k in keep})
+            yield pd.DataFrame(rows, columns=_COLUMNS).assign(**{k: batch[k].to_numpy() for k in keep})
+
+    return run
+
+
+def _row_terms(often):
+    """(row, term) for the distinct terms of each text but those in `often`."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in chunks(batches):
+            found = [{term_of(w) for w in set(_WORD.findall(t))} - often.value - {""} for t in batch["text"]]
+            yield pd.DataFrame({"row": [r for r, ts in zip(batch["row"], found, strict=True) for _ in ts], "term": [t for ts in found for t in ts]})
 
     return run
 
@@ -249,54 +285,33 @@ def remove_personal_data(docs: DataFrame, text: str = "text", doc_id: str = "doc
 
     Emails, addresses, cards and phone numbers are found by pattern in the whole text. Then terms that the
     corpus shows to disclose one of these values are found (disclosing_terms) wherever they occur,
-    as whole words without regard to case. In clean_text all spans are replaced: values by their kind, terms by the
-    general name that `general` has for them, or by a mark.
+    as whole words without regard to case. In clean_text all spans are replaced: values by their kind; terms by the
+    general name that `general` has for them, else by the stem that the corpus has for them (general_names), else by a mark.
 
     Spans are kind:start:end in code points, joined by commas. Null texts are empty and have no spans. Repeated rows
-    are scanned each for itself and counted as one text. An empty table gives no rows. More terms than `block` are
-    handled in several passes."""
+    are scanned each for itself and counted as one text. An empty table gives no rows. Up to `block` terms are broadcast;
+    more are joined to the texts that have them, with the same result."""
     spark = docs.sparkSession
     rows = text_columns(docs, text, doc_id, keep)
     shape = ", ".join([_CLEANED, *(f"`{k}` {docs.schema[k].dataType.simpleString()}" for k in keep)])
-    found = disclosing_terms(rows, context, min_texts, threshold, block)
-    parts = list(_blocks(found.select("term").distinct(), block)) if found.count() <= block else None
-    if parts is not None:
-        sent = spark.sparkContext.broadcast({r["term"] for r in parts[0]})
-        return rows.mapInPandas(_clean(sent, general or {}, keep), shape).withColumn("doc_id", id_back("doc_id"))
-    # More terms than fit: each block's spans are found apart, and the last pass replaces their union.
+    found, counted = _judged(rows, context, min_texts, threshold)
+    names = written(general_names(found, counted, threshold), "general")
+    if names.count() <= block:
+        terms = {r["term"]: r["general"] for r in names.toLocalIterator()}
+        terms |= {t: g for t, g in (general or {}).items() if t in terms}
+        return rows.mapInPandas(_clean(spark.sparkContext.broadcast(terms), keep), shape).withColumn("doc_id", id_back("doc_id"))
+    # Terms that disclose are rare, so the most frequent ones, which would crowd the join, are none of them.
+    most = found.agg(F.max("term_texts")).head()[0]
+    frequent = counted.where((F.col("entity") == "") & (F.col("term") != "") & (F.col("texts") > most)).orderBy(F.desc("texts"), "term").limit(OFTEN_TERMS)
+    often = spark.sparkContext.broadcast({r["term"] for r in frequent.select("term").toLocalIterator()})
     numbered = written(rows.withColumn("row", F.monotonically_increasing_id()), "numbered")
-    spans = None
-    for part in _blocks(found.select("term").distinct(), block):
-        sent = spark.sparkContext.broadcast({r["term"] for r in part})
-        some = numbered.select("row", "text").mapInPandas(_term_rows(sent), "row long, spans string")
-        spans = some if spans is None else spans.unionByName(some)
-    gathered = spans.groupBy("row").agg(F.array_join(F.collect_list("spans"), ",").alias("terms"))
-    return numbered.join(gathered, "row", "left").drop("row").mapInPandas(_clean_given(general or {}, keep), shape).withColumn("doc_id", id_back("doc_id"))
-
-
-def _term_rows(terms):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in chunks(batches):
-            rows = [(r, joined(s)) for r, t in zip(batch["row"], batch["text"], strict=True) if (s := term_spans(t, terms.value))]
-            yield pd.DataFrame(rows, columns=["row", "spans"])
-
-    return run
-
-
-def _clean_given(general: Mapping[str, str], keep: tuple[str, ...]):
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in chunks(batches):
-            rows = []
-            for row in batch.itertuples(index=False):
-                base = base_spans(row.text)
-                terms = [(int(a), int(b), k) for k, a, b in (x.split(":") for x in (row.terms or "").split(",") if x)]
-                every = sorted(base + terms, key=lambda s: (s[0], KINDS.index(s[2]), s[1]))
-                kinds = [s[2] for s in base]
-                rows.append((row.doc_id, *(kinds.count(k) for k in KINDS[:4]), joined(base), joined(every), sanitise(row.text, every, general)))
-            out = pd.DataFrame(rows, columns=["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_spans", "spans", "clean_text"])
-            yield out.assign(**{k: batch[k].to_numpy() for k in keep})
-
-    return run
+    if general:
+        own = spark.createDataFrame(list(general.items()), "term string, own string")
+        names = names.join(own, "term", "left").select("term", F.coalesce("own", "general").alias("general"))
+    pairs = numbered.select("row", "text").mapInPandas(_row_terms(often), "row long, term string").join(names, "term")
+    # A text's own terms, not a whole group's: as many as its words at most.
+    gathered = pairs.groupBy("row").agg(F.collect_list(F.concat("term", F.lit("\0"), F.coalesce("general", F.lit("")))).alias("terms"))
+    return numbered.join(gathered, "row", "left").drop("row").mapInPandas(_clean(None, keep), shape).withColumn("doc_id", id_back("doc_id"))
 
 
 def digest(cleaned: DataFrame) -> DataFrame:

@@ -1,3 +1,4 @@
+import math
 import re
 
 import pytest
@@ -65,6 +66,58 @@ def test_clean_text(corpus, block):
     assert got[100]["clean_text"] == "the quick brown fox jumps 0" and got[501]["clean_text"] == "" == got[502]["clean_text"]
 
 
+def brute_shares(texts, threshold=D.THRESHOLD):
+    """(term, entity) -> share, by counting sets of distinct texts."""
+    texts = sorted({t or "" for t in texts})
+    has_term, has_entity = {}, {}
+    for i, t in enumerate(texts):
+        words = [(m.start(), m.end()) for m in re.finditer(r"[^ \t-\r]+", t)]
+        for a, b in words:
+            has_term.setdefault(D.term_of(t[a:b]), set()).add(i)
+        spans = brute(t)
+        inside = lambda w: any(w[0] < s[1] and s[0] < w[1] for s in spans)
+        beside = {D.term_of(t[a:b]) for a, b in words if not inside((a, b))} - {""}
+        for s in spans:
+            has_entity.setdefault(D.entity_of(t, s), {})[i] = beside
+    n, out = len(texts), {}
+    for e, where in has_entity.items():
+        for term in set().union(*where.values()):
+            k, a, b = sum(term in x for x in where.values()), len(has_term[term]), len(where)
+            part = lambda k, a, b: k * math.log(k * n / (a * b)) if k else 0.0
+            ratio = 2 * (part(k, b, a) + part(b - k, b, n - a) + part(a - k, n - b, a) + part(n - b - a + k, n - b, n - a))
+            share = math.log(k * n / (a * b)) / math.log(n / b) if b < n else 0
+            if share >= threshold and ratio >= D.SIGNIFICANT:
+                out[term, e] = share
+    return out, {t: len(x) for t, x in has_term.items()}, n
+
+
+def test_shares_equal_brute_force(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    want, texts, n = brute_shares([r[0] for r in docs.select("text").collect()])
+    got = {(r["term"], r["entity"]): r["share"] for r in D.disclosing_terms(D.text_columns(docs)).collect()}
+    assert len(want) > 50 and got.keys() == want.keys()
+    assert all(abs(got[k] - want[k]) < 1e-9 for k in want)
+    found, counted = D._judged(D.text_columns(docs), None, 1, D.THRESHOLD)
+    names = {r["term"]: r["general"] for r in D.general_names(found, counted).collect()}
+    assert names.keys() == {t for t, _ in want}
+    held = max(r["entity_texts"] for r in found.collect())
+    assert held == 1  # so one bound holds for all terms
+    for term, name in names.items():
+        good = [term[:k] for k in range(D.STEM, len(term)) if math.log(n / max(c for t, c in texts.items() if t.startswith(term[:k]))) <= D.THRESHOLD * math.log(n)]
+        assert name == (good[-1] + D.FAMILY if good else None)
+    assert any(names.values())
+
+
+def test_terms_are_generalised_or_removed(spark):
+    """A stem that frequent words share stands for a term; one that no other word has cannot, and the term goes."""
+    far = " ".join(f"common{i % 5}" for i in range(40))
+    rows = [(i, f"filler{i // 2} {far} hyper") for i in range(200)] + [(300, f"hypertarn zqx {far} joe@corp.example.com")]
+    got = {r["doc_id"]: r["clean_text"] for block in (1000, 1) for r in D.remove_personal_data(spark.createDataFrame(rows, "doc_id long, text string"), block=block).collect() if r["doc_id"] in (0, 300)}
+    assert got == {0: rows[0][1], 300: f"hyper{D.FAMILY} [TERM] {far} [EMAIL]"}
+    own = D.remove_personal_data(spark.createDataFrame(rows, "doc_id long, text string"), general={"zqx": "a thing", "hyper": "none"}).where("doc_id = 300").head()
+    assert own["clean_text"] == f"hyper{D.FAMILY} a thing {far} [EMAIL]"
+
+
 def test_overlaps_are_replaced_once():
     assert D.sanitise("ab 1.2.3.4x", [(0, 2, "term"), (3, 10, "ip"), (5, 11, "card")], {}) == "[TERM] [IP]"
 
