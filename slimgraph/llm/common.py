@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
+import gc
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
 #: Code points handled at once inside a Python worker; one longer text is handled alone.
 CHUNK_CHARS = 1_000_000
@@ -22,9 +26,11 @@ _fallback: dict[str, str] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that every executor sees: spark.checkpoint.dir, or a temporary one if that is unset (tests)."""
+    """Folder that every executor sees: spark.checkpoint.dir. Where that is unset, a temporary one in local mode (tests); on a cluster an error."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         app = spark.sparkContext.applicationId
         where = _fallback.setdefault(app, "file://" + tempfile.mkdtemp(prefix="slimgraph-"))
     return where.rstrip("/")
@@ -48,6 +54,37 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def forget(*tables: DataFrame) -> None:
+    """Remove written tables that nothing reads any more, and let the driver drop the shuffle files of finished steps.
+
+    Safe once all that was made of them is written itself, as a lost task then goes back no further than that."""
+    for df in tables:
+        jvm = df.sparkSession.sparkContext._jvm
+        for folder in {f.rpartition("/")[0] for f in df.inputFiles()}:
+            path = jvm.org.apache.hadoop.fs.Path(folder)
+            path.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
+    if tables:
+        gc.collect()
+        jvm.System.gc()
+
+
+#: More files than this are numbered by a shuffled join.
+BROADCAST_FILES = 500_000
+
+
+def numbered(docs: DataFrame, columns: list[str]) -> DataFrame:
+    """`columns` of every row with a number, `row`, that is the row's own whenever and wherever it is read: of its file and its place there.
+
+    Rows that do not come straight from Parquet files are written as such first."""
+    try:
+        rows = docs.select(*columns, F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("place"))
+    except AnalysisException:
+        return numbered(written(docs.select(*columns), "rows"), columns)
+    files = written(rows.select("file").distinct().select("file", (F.row_number().over(W.orderBy("file")) - 1).alias("number")), "files")
+    known = rows.join(F.broadcast(files) if files.count() <= BROADCAST_FILES else files, "file")
+    return known.select(*columns, (F.col("number") * F.lit(1 << 36) + F.col("place")).alias("row"))
+
+
 #: Stands for a null id inside Python workers, where a column with nulls would turn to floats.
 NULL_ID = -(1 << 63)
 

@@ -11,7 +11,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, WordHash, chunks, id_back, splitmix, text_columns, written
+from .common import NULL_ID, WordHash, chunks, forget, id_back, splitmix, text_columns, written
 from .components import connected_components
 
 #: Links need 100 * intersection >= PERCENT * union.
@@ -23,8 +23,10 @@ MOST_LIGHT = 16
 CROWDED, COMMON_SHINGLES = 24, 1_000_000
 #: Buckets of a set's signature, which bounds an overlap from above.
 SIGNATURE = 64
-#: A bucket with this count may hold more.
-FULL = 65535
+#: Buckets of the wide signature that stands for a set in a second test; the narrow one is blunt for long texts.
+WIDE = 1024
+#: A bucket with the largest count of its type may hold more.
+FULL, WIDE_FULL = 65535, 255
 #: Longer lists do not pair their members but go on to what these have beyond the list's smallest set.
 LONG_LIST = 32
 #: Sets in a block of a long list, and elements of them: two blocks meet in a task.
@@ -108,6 +110,11 @@ def signatures(values: np.ndarray, starts: np.ndarray) -> list[bytes]:
     return [body[i : i + 2 * SIGNATURE] for i in range(0, len(body), 2 * SIGNATURE)]
 
 
+def wide_signature(s: np.ndarray) -> bytes:
+    """How many elements of a set fall into each of 1,024 buckets, a byte each."""
+    return np.minimum(np.bincount((s >> np.uint64(54)).astype(np.int64), minlength=WIDE), WIDE_FULL).astype("u1").tobytes()
+
+
 def _profile(k: int, percent: int):
     """Per document: set size, a 128-bit fingerprint of the set and its signature; and, with n alone, a row for each element of its prefix by hash."""
 
@@ -201,22 +208,24 @@ def _sets(k: int):
         hashes = WordHash()
         for batch in chunks(batches):
             values, starts = shingle_sets(batch["text"].tolist(), hashes, k)
-            yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "elements": [values[a:b].tobytes() for a, b in zip(starts[:-1], starts[1:], strict=True)]})
+            sets = [values[a:b] for a, b in zip(starts[:-1], starts[1:], strict=True)]
+            yield pd.DataFrame({"doc_id": batch["doc_id"].to_numpy(), "n": np.diff(starts), "elements": [s.tobytes() for s in sets], "wide": [wide_signature(s) for s in sets]})
 
     return run
 
 
-def _possible(percent: int):
+def _possible(percent: int, kind: str = "<u2"):
     """Pairs whose signatures allow a link: an overlap is at most the sum of the buckets' minima."""
+    full = np.iinfo(kind).max
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             if len(batch):
-                a = np.frombuffer(b"".join(batch["x"]), "<u2").reshape(len(batch), -1)
-                b = np.frombuffer(b"".join(batch["y"]), "<u2").reshape(len(batch), -1)
+                a = np.frombuffer(b"".join(batch["x"]), kind).reshape(len(batch), -1)
+                b = np.frombuffer(b"".join(batch["y"]), kind).reshape(len(batch), -1)
                 total = a.sum(axis=1, dtype=np.int64) + b.sum(axis=1, dtype=np.int64)
                 fits = (100 + percent) * np.minimum(a, b).sum(axis=1, dtype=np.int64) >= percent * total
-                yield batch.loc[fits | (a == FULL).any(axis=1) | (b == FULL).any(axis=1), ["a", "b"]]
+                yield batch.loc[fits | (a == full).any(axis=1) | (b == full).any(axis=1), ["a", "b"]]
 
     return run
 
@@ -349,10 +358,10 @@ class Verifier:
         return _both(pairs, self.sets_of(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct()), "elements")
 
     def sets_of(self, ids: DataFrame) -> DataFrame:
-        """doc_id, elements of the documents in ids (doc_id, distinct)."""
+        """doc_id, n, elements, wide of the documents in ids (doc_id, distinct)."""
         ids = written(ids, "set-ids")
         side = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-        return written(self.rows.join(side, "doc_id", "left_semi").mapInPandas(_sets(self.k), "doc_id long, elements binary"), "sets")
+        return written(self.rows.join(side, "doc_id", "left_semi").mapInPandas(_sets(self.k), "doc_id long, n long, elements binary, wide binary"), "sets")
 
     def cells(self, members: DataFrame) -> DataFrame:
         """Links inside lists too long to pair their members: (key, doc_id, n, component), distinct.
@@ -369,25 +378,33 @@ class Verifier:
         dealt = dealt.select("key", "band", F.least("at", "other").alias("i"), F.greatest("at", "other").alias("j"), "doc_id", "n", "component", "own")
         shape = "key long, band long, i long, j long, doc_id long, component long"
         may = written(dealt.join(self.signatures, "doc_id").groupBy("key", "band", "i", "j").applyInPandas(_cell_partners(self.percent), shape), "cell-partners")
-        sets = self.sets_of(may.select("doc_id").distinct())
+        sets = self.sets_of(may.select("doc_id").distinct()).select("doc_id", "elements")
         return written(may.join(sets, "doc_id").groupBy("key", "band", "i", "j").applyInPandas(_cell_links(self.percent), "a long, b long").distinct(), "cell-links")
 
     def links(self, pairs: DataFrame) -> DataFrame:
         """pairs: (a, b), distinct and written."""
         near = written(_both(pairs, self.signatures, "signature").mapInPandas(_possible(self.percent), "a long, b long"), "possible")
-        return written(self.with_sets(near).mapInPandas(_linked(self.percent), "a long, b long"), "links")
+        sets = self.sets_of(near.select(F.col("a").alias("doc_id")).union(near.select(F.col("b").alias("doc_id"))).distinct())
+        # Sets travel with their pairs, so a second test by wide signatures comes before.
+        near = written(_both(near, sets, "wide").mapInPandas(_possible(self.percent, "u1"), "a long, b long"), "likely")
+        found = written(_both(near, sets, "elements").mapInPandas(_linked(self.percent), "a long, b long"), "links")
+        forget(sets)
+        return found
 
 
 def _fits(a: Column, b: Column, percent: int) -> Column:
     return 100 * F.least(a, b) >= percent * F.greatest(a, b)
 
 
-def _read_lists(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent: int) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Links and components after a reading of inverted lists (key, doc_id, n), and the members of long lists in which components still meet: (key, doc_id, n, component), the key being the smallest set."""
-    # Most lists have one member: those go before the others are sorted for their smallest. Of lists with the same members
-    # (the shingles of one passage, or of one pair of copies) one is read.
-    several = heavy.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key")
-    some = written(heavy.join(several, "key"), "several")
+def _several(heavy: DataFrame) -> DataFrame:
+    """The inverted lists (key, doc_id, n) of more than one member, written. Both sides of the join read one exchange."""
+    dealt = heavy.select("key", "doc_id", "n").repartition("key")
+    return written(dealt.join(dealt.groupBy("key").agg(F.count("*").alias("c")).where("c > 1").select("key"), "key"), "several")
+
+
+def _read_lists(some: DataFrame, links: DataFrame, verifier: Verifier, percent: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Links and components after a reading of inverted lists (key, doc_id, n) of several members, and the members of long lists in which components still meet: (key, doc_id, n, component), the key being the smallest set."""
+    # Of lists with the same members (the shingles of one passage, or of one pair of copies) one is read.
     mark = F.xxhash64("doc_id")
     each = some.groupBy("key").agg(F.min(F.struct("n", "doc_id")).alias("top"), F.count("*").alias("c"), F.bit_xor(mark).alias("f1"), F.sum(mark.cast("decimal(38,0)")).alias("f2"))
     once = each.groupBy("c", "f1", "f2").agg(F.min("key").alias("key"), F.min("top").alias("top"))
@@ -418,11 +435,11 @@ def _read_lists(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent:
     return links, labels, long
 
 
-def _read_all(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent: int, common) -> DataFrame:
+def _read_all(some: DataFrame, links: DataFrame, verifier: Verifier, percent: int, common) -> DataFrame:
     """Components after all readings: what is long is read on while it shrinks, then dealt into cells."""
     before = math.inf
     for reading in range(READINGS):
-        links, labels, long = _read_lists(heavy, links, verifier, percent)
+        links, labels, long = _read_lists(some, links, verifier, percent)
         members = long.count()
         if not members:
             return labels
@@ -430,7 +447,7 @@ def _read_all(heavy: DataFrame, links: DataFrame, verifier: Verifier, percent: i
             break
         before = members
         pairs = written(long.where("key <> doc_id").select(F.col("key").alias("a"), F.col("doc_id").alias("b")), "long-members")
-        heavy = written(verifier.with_sets(pairs).mapInPandas(_beyond(percent, common), "key long, doc_id long, n long").distinct(), "beyond")
+        some = _several(written(verifier.with_sets(pairs).mapInPandas(_beyond(percent, common), "key long, doc_id long, n long").distinct(), "beyond"))
     found = verifier.cells(long)
     return labels if found.isEmpty() else connected_components(links.union(found), tag="cells")
 
@@ -461,7 +478,7 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = S
     rows = everything.where(F.col("doc_id") != NULL_ID)
     shape = "doc_id long, n long, f1 long, f2 long, signature binary, key long"
     profile = written(everything.mapInPandas(_profile(shingle, percent), shape), "profile")
-    sizes = profile.where("key is null").select("doc_id", "n", "f1", "f2")
+    sizes = written(profile.where("key is null").select("doc_id", "n", "f1", "f2", "signature"), "sizes")
     sets = written(sizes.where((F.col("n") > 0) & (F.col("doc_id") != NULL_ID)).groupBy("n", "f1", "f2").agg(F.min("doc_id").alias("rep")), "classes")
     ids = written(sets.select(F.col("rep").alias("doc_id")).distinct(), "reps")
     few = ids.count() <= BROADCAST_IDS
@@ -492,7 +509,10 @@ def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = S
         heavy = heavy.join(F.broadcast(again) if small else again, "doc_id", "left_anti").unionByName(anew)
 
     same_id = sizes.where(F.col("doc_id") != NULL_ID).join(sets, ["n", "f1", "f2"]).where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
-    verifier = Verifier(rows, only(profile.where("key is null"), ids, few).select("doc_id", "signature"), shingle, percent)
-    labels = _read_all(heavy, written(edges.union(same_id).distinct(), "links"), verifier, percent, common)
+    verifier = Verifier(rows, only(sizes, ids, few).select("doc_id", "signature"), shingle, percent)
+    links = written(edges.union(same_id).distinct(), "links")
+    several = _several(heavy)
+    forget(profile, light, *([anew] if len(often) else []))
+    labels = _read_all(several, links, verifier, percent, common)
     out = sizes.join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left")
     return out.select(id_back("doc_id"), F.col("n").alias("n_shingles"), id_back(F.coalesce("component", "doc_id")).alias("component_id"))

@@ -2,6 +2,7 @@ import random
 
 import pytest
 
+from slimgraph.llm import common
 from slimgraph.llm.components import connected_components
 
 
@@ -33,3 +34,14 @@ def test_components(spark, edges):
 def test_text_nodes(spark):
     got = connected_components(spark.createDataFrame([("b", "a"), ("c", "b"), ("y", "z")], "a string, b string")).collect()
     assert set(map(tuple, got)) == {("a", "a"), ("b", "a"), ("c", "a"), ("y", "y"), ("z", "y")}
+
+
+def test_shared_folder_is_never_local_on_a_cluster(monkeypatch):
+    class Session:
+        conf = type("conf", (), {"get": staticmethod(lambda key, default=None: default)})
+        sparkContext = type("context", (), {"master": "spark://host:7077", "applicationId": "x"})
+
+    with pytest.raises(RuntimeError):
+        common.shared_dir(Session())
+    Session.sparkContext.master = "local[4]"
+    assert common.shared_dir(Session()).startswith("file://")

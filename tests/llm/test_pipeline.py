@@ -4,7 +4,7 @@ from tokenizers import Tokenizer
 
 import corpus_pipeline as pipeline
 from slimgraph.llm import disclosure, mixing, perplexity, queries, setjoin
-from slimgraph.llm.common import written
+from slimgraph.llm.common import numbered, written
 
 
 def shingles(text, k=4):
@@ -49,6 +49,20 @@ def test_stages_and_empty_documents(spark, no_docs, tmp_path):
     assert pipeline.run(spark, str(tmp_path)).count() == 0
 
 
+def test_rows_keep_their_numbers(spark, small):
+    """Row numbers are those of files and places, however the table is split and whatever else is read."""
+    docs = spark.read.parquet(f"{small}/documents.parquet")
+    many = written(docs.repartition(7), "seven")
+    first = {r["row"]: r["text"] for r in numbered(many, ["text"]).collect()}
+    spark.conf.set("spark.sql.files.maxPartitionBytes", "20000")
+    try:
+        again = {r["row"]: r["text"] for r in numbered(many, ["doc_id", "text"]).where("doc_id >= 0").collect()}
+    finally:
+        spark.conf.unset("spark.sql.files.maxPartitionBytes")
+    assert len(first) == docs.count() and first == again
+    assert numbered(spark.range(5), ["id"]).select("row").distinct().count() == 5
+
+
 def test_near_copies_at_five_words(spark):
     """One word of 50 changed: 41 of 51 shingles of five words are shared (80.4 %), of four 43 of 51 (84.3 %). Two of 70: 56 of 76 are too few."""
     def pair(i, n, *changed):

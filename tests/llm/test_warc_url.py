@@ -32,6 +32,14 @@ def test_revisits_nulls_and_repeats(spark):
     assert {(r["page_id"], r["record_type"]) for r in small if r["page_id"] in (1, 2)} == {(1, "response"), (2, "response")}
 
 
+def test_large_ids(spark):
+    """Ids that differ only beyond the precision of a double, beside null ones."""
+    big = 1 << 53
+    pages = spark.createDataFrame([(big + 1, "a"), (big + 3, "a"), (big + 5, "b"), (None, "a"), (None, "c"), (-big - 1, "b")], "page_id long, html string").withColumn("url", F.lit("http://x/")).coalesce(1)
+    got = sorted(((r["page_id"], r["record_type"], r["refers_to"]) for r in warc.round_trip(pages).collect()), key=str)
+    assert got == sorted([(big + 1, "response", None), (big + 3, "revisit", big + 1), (big + 5, "revisit", -big - 1), (None, "revisit", big + 1), (None, "response", None), (-big - 1, "response", None)], key=str)
+
+
 def test_members_and_index(spark, tmp_path):
     pages = spark.createDataFrame([(i, f"http://h/{i}", "y" * i * 1000) for i in range(40)], "page_id long, url string, html string").coalesce(1)
     made = warc.write_archives(pages, f"file://{tmp_path}/whole", archive_bytes=200_000)
