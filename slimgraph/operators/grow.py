@@ -191,6 +191,11 @@ def grow(graph: LabeledGraph, backbones: DataFrame, request: MiningRequest, metr
         for closing in (False, True) if request.mode != "tree" else (False,):
             todo = frontier if not closing else _union_pairs([frontier, *zip(level_p, level_e, strict=True)])
             while todo is not None:
+                if limits.max_edges is not None:
+                    # Patterns at the limit stay results and are not grown; the others go on, as in the other engine.
+                    todo = _under(todo, limits.max_edges)
+                    if todo is None:
+                        break
                 with metrics.timed("growth", rounds) as counts:
                     step = _step(todo[1], todo[0], arcs, level, closing, request, counts)
                     counts["kept"] = step[0].count() if step else 0
@@ -203,10 +208,7 @@ def grow(graph: LabeledGraph, backbones: DataFrame, request: MiningRequest, metr
                 if (why := _met(limits, began, rounds, step)) is not None:
                     reasons.append(why)
                     break
-                if limits.max_edges is not None and step[0].agg(F.min("n_e")).head()[0] >= limits.max_edges:
-                    reasons.append("max_edges")
-                    break
-            if reasons and reasons[-1] != "max_edges":
+            if reasons:
                 break
         every_p += level_p
         every_e += level_e
@@ -216,9 +218,18 @@ def grow(graph: LabeledGraph, backbones: DataFrame, request: MiningRequest, metr
         level += 1
     patterns = _union(every_p).dropDuplicates(["code"])
     embeddings = _union(every_e)
+    if limits.max_edges is not None:
+        reasons.append("max_edges")
     return finish(patterns, embeddings, request, metrics, reasons)
 
 
+def _under(todo: tuple[DataFrame, DataFrame], max_edges: int) -> tuple[DataFrame, DataFrame] | None:
+    """The patterns of fewer edges, with their embeddings."""
+    small = todo[0].where(F.col("n_e") < max_edges)
+    n = small.count()
+    return (small, todo[1].join(_small(small.select("code"), n), "code", "left_semi")) if n else None
+
+
 def _met(limits: Limits, began: float, rounds: int, step) -> str | None:
     if limits.seconds is not None and time.monotonic() - began > limits.seconds:
         return "seconds"

@@ -74,6 +74,18 @@ def test_engines_agree(spark):
         assert measures.same_results(*runs)
 
 
+def test_engines_agree_on_the_edge_limit(spark):
+    """Patterns below the limit go on growing at the second level when others have met it at the first."""
+    vertices = [(k, i, x) for k in (0, 1) for i, x in enumerate("abcdexyb")]
+    edges = [(k, a, b) for k in (0, 1) for a, b in ((0, 1), (1, 2), (2, 3), (3, 4), (2, 5), (5, 6), (1, 7))]
+    g, got = LabeledGraph.from_rows(spark, vertices, edges), {}
+    for x in ("dataflow", "colocated"):
+        r = mine(g, MiningRequest(length=4, delta=2, sigma=2, support=Support.TRANSACTIONS, engine=x, limits=Limits(max_edges=6)))
+        got[x] = {(p["code"], p["n_e"], p["support"]) for p in r.patterns.collect()}
+        assert not r.complete and max(n for _, n, _ in got[x]) == 6
+    assert got["dataflow"] == got["colocated"] and len(got["dataflow"]) == 16
+
+
 def test_cycles_are_missed_by_the_published_rules(spark):
     g = LabeledGraph.from_rows(spark, [(0, i, "a") for i in range(4)], [(0, i, (i + 1) % 4) for i in range(4)])
     assert [mine(g, MiningRequest(length=2, delta=1, sigma=1, mode=m)).patterns.count() for m in ("published", "complete")] == [1, 2]
