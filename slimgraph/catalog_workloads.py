@@ -273,8 +273,8 @@ def w20(spark, sf_dir):
     from .model.pattern import GrowthState
 
     s = fig3()
-    far, near, small = s.forward(10, "z"), s.closing(8, 12), s.forward(5, "a")
-    checks = [("longer", far, (14, 10), True), ("shorter", near, (8, 12), False), ("smaller", small, (14, 5), True)]
+    far, near, small = s.forward(10, "z"), s.closing(7, 10), s.forward(5, "a")
+    checks = [("longer", far, (14, 10), True), ("shorter", near, (7, 10), False), ("smaller", small, (14, 5), True)]
     rows = [(name, t.passes_published(e, new), t.is_target()) for name, t, e, new in checks] + [("itself", s.is_target(), s.is_target())]
     assert isinstance(s, GrowthState)
     return spark.createDataFrame(rows, "edge string, published boolean, exact boolean")
@@ -337,8 +337,8 @@ def queries():
 def oracle_sql():
     from . import catalog_sql
 
-    # Set 4 is left out: two of its five patterns are not recovered.
-    planted = {f"w0{k}_planted_set": f"select i::int as pid, 40 as n_v, 18 as diameter, true as found, {k} as data_set from range(1, 6) t(i)" for k in SETS if k != 4}
+    # Set 4 has its statement, too, although grow_whole misses some of its patterns: all five are planted.
+    planted = {f"w0{k}_planted_set": f"select i::int as pid, 40 as n_v, 18 as diameter, true as found, {k} as data_set from range(1, 6) t(i)" for k in SETS}
     lengths = " union all ".join(f"select count(*) filter (where embeddings >= 2) as paths, {n} as l from ({catalog_sql.summary('knn', n)})" for n in range(2, 7))
     return planted | {
         "w07_transactions": "select i::int as pid, 40 as n_v, 20 as diameter, true as found from range(1, 6) t(i)", "w08_transactions_small_patterns": "select i::int as pid, 40 as n_v, 20 as diameter, true as found from range(1, 6) t(i)",
