@@ -12,7 +12,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunks, id_back, text_columns, written
+from .common import chunks, id_back, numbered, text_columns, written
 
 #: Words on either side of a mention that count as its context; None is the whole document.
 CONTEXT_WORDS = None
@@ -26,6 +26,8 @@ HELD_TERMS = 200_000
 THRESHOLD = 0.95
 #: More terms than this are joined to texts, not broadcast; and so many of the most frequent other terms are left out before.
 BLOCK_TERMS, OFTEN_TERMS = 500_000, 100_000
+#: Copies of texts, as rows, that are taken out by broadcast.
+BROADCAST_COPIES = 2_000_000
 #: Shortest stem that stands for a term.
 STEM = 3
 
@@ -115,16 +117,13 @@ def is_term(term: str) -> bool:
     return term != ""
 
 
-def _counts(width: int | None):
-    """Of distinct texts: (entity, term, texts) for terms beside entities, with '' for a missing side: texts with an entity, texts with a term, all texts."""
+def _beside(width: int | None):
+    """Of distinct texts: (entity, term, texts) for the terms beside each entity, and with '' for the entity alone."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        held = Counter()
-        frame = lambda rows: pd.DataFrame(rows, columns=["entity", "term", "texts"])
         for batch in chunks(batches):
             rows = []
             for text in batch["text"]:
-                held.update({term_of(w) for w in set(_WORD.findall(text))} | {""})
                 spans = base_spans(text)
                 if not spans:
                     continue
@@ -139,16 +138,47 @@ def _counts(width: int | None):
                     beside = terms if width is None else terms[max(0, first - width) : first] + terms[last : last + width]
                     near.setdefault(entity_of(text, span), set()).update(filter(is_term, beside))
                 rows += [(e, t, 1) for e, found in near.items() for t in found | {""}]
-            if rows:
-                yield frame(rows)
-            if len(held) > HELD_TERMS:
-                yield frame([("", t, n) for t, n in held.items()])
-                held.clear()
-        yield frame([("", t, n) for t, n in held.items()])
+            yield pd.DataFrame(rows, columns=["entity", "term", "texts"])
 
     return run
 
 
+class Terms(dict):
+    """word -> its term, kept for words seen lately."""
+
+    def __missing__(self, word: str) -> str:
+        if len(self) >= HELD_TERMS:
+            self.clear()
+        value = self[word] = term_of(word)
+        return value
+
+
+def _term_texts(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """(term, texts): distinct texts that have each term, summed up as long as HELD_TERMS allows."""
+    terms, held = Terms(), Counter()
+    frame = lambda: pd.DataFrame(list(held.items()), columns=["term", "texts"])
+    for batch in chunks(batches):
+        for text in batch["text"]:
+            held.update({terms[w] for w in set(_WORD.findall(text))} - {""})
+        if len(held) > HELD_TERMS:
+            yield frame()
+            held.clear()
+    yield frame()
+
+
+def distinct_texts(rows: DataFrame) -> tuple[DataFrame, int]:
+    """(row, text) of the first row of each text, and how many there are; texts are told apart by digests, and are not shuffled."""
+    base = numbered(rows, ["text"])
+    marks = base.select("row", F.md5("text").alias("mark"))
+    groups = marks.groupBy("mark").agg(F.min("row").alias("first"), F.count("*").alias("c"))
+    copied = written(groups.where("c > 1"), "copied")
+    found = copied.agg(F.count("*").alias("groups"), F.coalesce(F.sum("c"), F.lit(0)).alias("rows")).head()
+    side = copied.select("mark", "first")
+    again = written(marks.join(F.broadcast(side) if found["groups"] <= BLOCK_TERMS else side, "mark").where("row <> first").select("row"), "copies")
+    once = base.join(F.broadcast(again) if found["rows"] <= BROADCAST_COPIES else again, "row", "left_anti")
+    return once, base.count() - found["rows"] + found["groups"]
+
+
 def _outside(starts: list[int], words: list[tuple[int, int]], span: Span) -> tuple[int, int]:
     """Indices of the first word that touches the span and of the first one behind it."""
     from bisect import bisect_left
@@ -180,13 +210,14 @@ def disclosing_terms(rows: DataFrame, context: int | None = CONTEXT_WORDS, min_t
 def general_names(found: DataFrame, counted: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """(term, general): for each disclosing term the longest stem that tells no more than allowed, or null.
 
-    A stem stands for all terms that begin with it, so as many texts have it as have any one of them. From
-    n(stem) >= n(t) of its most frequent term t, the share that it tells of entity e is at most log(n / n(t)) / log(n / n(e));
+    counted: (term, texts) of all terms. A stem stands for all terms that begin with it, so as many texts have it as have
+    any one of them. From n(stem) >= n(t) of its most frequent term t, the share that it tells of entity e is at most log(n / n(t)) / log(n / n(e));
     a stem is good if that is at most the threshold for every entity the term discloses."""
     own = found.groupBy("term").agg(F.max("entity_texts").alias("entity_texts"), F.max("n").alias("n"))
     stems = lambda df: df.withColumn("stem", F.explode(F.expr(f"transform(sequence({STEM}, char_length(term) - 1), k -> substring(term, 1, k))")))
     mine = stems(own.where(F.char_length("term") > STEM))
-    every = counted.where((F.col("entity") == "") & (F.char_length("term") >= STEM)).select("term", "texts")
+    # One text is too few for any stem, as n / n(t) is to be below n / n(e).
+    every = counted.where((F.col("texts") > 1) & (F.char_length("term") >= STEM)).select("term", "texts")
     every = every.withColumn("stem", F.explode(F.expr(f"transform(sequence({STEM}, char_length(term)), k -> substring(term, 1, k))")))
     held = every.groupBy("stem").agg(F.max("texts").alias("texts"))
     good = mine.join(held, "stem").where(F.log(F.col("n") / F.col("texts")) <= threshold * F.log(F.col("n") / F.col("entity_texts")))
@@ -196,19 +227,19 @@ def general_names(found: DataFrame, counted: DataFrame, threshold: float = THRES
 
 def _judged(rows: DataFrame, context: int | None, min_texts: int, threshold: float) -> tuple[DataFrame, DataFrame]:
     """Disclosing terms with their counts, and the counts of all terms."""
-    texts = rows.select("text").distinct()
-    emitted = texts.mapInPandas(_counts(context), "entity string, term string, texts long")
-    counted = written(emitted.groupBy("entity", "term").agg(F.sum("texts").alias("texts")), "term-counts")
-    n = counted.where("entity = '' and term = ''").agg(F.coalesce(F.sum("texts"), F.lit(0))).head()[0]
-    entity = counted.where("entity <> '' and term = ''").select("entity", F.col("texts").alias("entity_texts"))
-    term = counted.where("entity = '' and term <> ''").select("term", F.col("texts").alias("term_texts"))
-    pairs = counted.where(f"entity <> '' and term <> '' and texts >= {int(min_texts)}").select("entity", "term", F.col("texts").alias("both"))
+    texts, n = distinct_texts(rows)
+    beside = texts.mapInPandas(_beside(context), "entity string, term string, texts long")
+    counted = written(beside.groupBy("entity", "term").agg(F.sum("texts").alias("texts")), "pair-counts")
+    every = written(texts.mapInPandas(_term_texts, "term string, texts long").groupBy("term").agg(F.sum("texts").alias("texts")), "term-counts")
+    entity = counted.where("term = ''").select("entity", F.col("texts").alias("entity_texts"))
+    term = every.select("term", F.col("texts").alias("term_texts"))
+    pairs = counted.where(f"term <> '' and texts >= {int(min_texts)}").select("entity", "term", F.col("texts").alias("both"))
     judged = pairs.join(entity, "entity").join(term, "term").where(F.col("entity_texts") < n)
     told = F.log(F.col("both") * n / (F.col("term_texts") * F.col("entity_texts")))
     judged = judged.withColumn("share", told / F.log(F.lit(float(n)) / F.col("entity_texts")))
     sure = _likelihood(F.col("both"), F.col("entity_texts"), F.col("term_texts"), F.lit(float(n))) >= SIGNIFICANT
-    some = judged.where((F.col("share") >= threshold) & sure).select("term", "entity", "share", "term_texts", "entity_texts", F.lit(float(n)).alias("n"))
-    return written(some, "disclosing"), counted
+    known = judged.where((F.col("share") >= threshold) & sure).select("term", "entity", "share", "term_texts", "entity_texts", F.lit(float(n)).alias("n"))
+    return written(known, "disclosing"), every
 
 
 def sanitise(text: str, spans: list[Span], general: Mapping[str, str | None]) -> str:
@@ -271,7 +302,7 @@ def _row_terms(often):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in chunks(batches):
             found = [{term_of(w) for w in set(_WORD.findall(t))} - often.value - {""} for t in batch["text"]]
-            yield pd.DataFrame({"row": [r for r, ts in zip(batch["row"], found, strict=True) for _ in ts], "term": [t for ts in found for t in ts]})
+            yield pd.DataFrame([(r, t) for r, ts in zip(batch["row"], found, strict=True) for t in ts], columns=["row", "term"])
 
     return run
 
@@ -302,7 +333,7 @@ def remove_personal_data(docs: DataFrame, text: str = "text", doc_id: str = "doc
         return rows.mapInPandas(_clean(spark.sparkContext.broadcast(terms), keep), shape).withColumn("doc_id", id_back("doc_id"))
     # Terms that disclose are rare, so the most frequent ones, which would crowd the join, are none of them.
     most = found.agg(F.max("term_texts")).head()[0]
-    frequent = counted.where((F.col("entity") == "") & (F.col("term") != "") & (F.col("texts") > most)).orderBy(F.desc("texts"), "term").limit(OFTEN_TERMS)
+    frequent = counted.where(F.col("texts") > most).orderBy(F.desc("texts"), "term").limit(OFTEN_TERMS)
     often = spark.sparkContext.broadcast({r["term"] for r in frequent.select("term").toLocalIterator()})
     numbered = written(rows.withColumn("row", F.monotonically_increasing_id()), "numbered")
     if general:
