@@ -1,7 +1,12 @@
 """Quality rules: text counts and the perplexity of a modified Kneser-Ney model counted from the corpus.
 
-The model's symbols are characters inside white-space words, so that one table serves every
-language's open vocabulary: a word is four begin marks, its characters, and an end mark. A
+The model has two layers. Pairs of neighbouring words are interpolated with continuation counts
+of single words, and those with a model of spelling, so that every word of an open
+vocabulary has a probability. A pair that only one text holds gives its whole mass to the lower order, as does a word seen
+after one word only: a text is not its own evidence. Words are 64-bit hashes, texts start after the word START.
+
+Symbols of the spelling model are characters inside white-space words, so that one table serves every
+language: a word is four begin marks, its characters, and an end mark. A
 symbol has 12 bits: code points under 2,048 stand for themselves, the rest share 2,048 folded
 symbols. Five symbols make an exact 60-bit key, whose context is key >> 12 and whose suffix drops the
 top 12 bits, so that all lower orders derive from the counts of the highest."""
@@ -18,16 +23,22 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WordHash, chunks, id_back, id_in, splitmix, written
+from .common import BROADCAST_ROWS, NULL_ID, WordHash, chunks, id_back, numbered, splitmix, written
 
 ORDER = 5
 BITS = 12
 ALPHABET = 1 << BITS
 END = 1
+#: Before the first word of a text.
+START = 0
+#: Parts of the word layer: a word's share of the continuations, a pair's discounted count, and, of a pair's first word, all pairs' count and the mass left to the lower order; of a language, the mass left to spelling.
+WORD, PAIR, TOTAL, LEFT, LEFT_SPELLING = 11, 12, 13, 14, 15
 #: Entries (12 bytes each) up to which the model is broadcast; a larger one is joined.
 MODEL_ENTRIES = 8_000_000
 #: Distinct words that a counting task holds before it emits their n-grams.
 HELD_WORDS = 250_000
+#: Word pairs (24 bytes each) that a counting task holds before it emits their counts.
+HELD_PAIRS = 4_000_000
 #: Band: quartiles of a language's documents, widened by this many interquartile ranges on either side.
 UPPER_WIDTH, LOWER_WIDTH = 4.0, 4.0
 #: Documents a language needs for bands of its own; others get the bands of all.
@@ -61,34 +72,87 @@ def word_grams(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return key.astype(np.int64), np.repeat(np.arange(len(words)), size + 1)
 
 
+def pair_key(first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    with np.errstate(over="ignore"):
+        return splitmix(first.astype(np.uint64)) + second.astype(np.uint64)
+
+
+def before(codes: np.ndarray, size: np.ndarray) -> np.ndarray:
+    """Each word's word before, START for the first of each text; size: words of the texts one after another."""
+    out = np.roll(codes, 1)
+    out[(np.cumsum(size) - size)[size > 0]] = START
+    return out
+
+
 def _count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    held: dict[str, Counter] = {}
+    words: dict[str, Counter] = {}
+    pairs: dict[str, list] = {}
+    hashes, text_no, held = WordHash(), 0, 0
 
     def emit() -> Iterator[pd.DataFrame]:
-        for lang, words in held.items():
-            names = [w.decode() for w in words]
+        for lang, seen in words.items():
+            names = [w.decode() for w in seen]
             for at in range(0, len(names), 100_000):
                 key, word = word_grams(names[at : at + 100_000])
-                n = np.fromiter(words.values(), np.int64, len(words))[at : at + 100_000][word]
+                n = np.fromiter(seen.values(), np.int64, len(seen))[at : at + 100_000][word]
                 order = np.argsort(key, kind="stable")
                 key, n = key[order], n[order]
                 first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-                yield pd.DataFrame({"lang": lang, "key": key[first], "n": np.add.reduceat(n, first)})
-        held.clear()
+                yield pd.DataFrame({"lang": lang, "pair": False, "key": key[first], "word": 0, "n": np.add.reduceat(n, first), "texts": 0})
+        for lang, parts in pairs.items():
+            left, right, text = (np.concatenate(x) for x in zip(*parts, strict=True))
+            key = pair_key(left, right)
+            # Stable, so that a pair's texts stand together.
+            order = np.argsort(key, kind="stable")
+            key, text = key[order], text[order]
+            new = np.concatenate([[True], key[1:] != key[:-1]])
+            first = np.flatnonzero(new)
+            other = new | np.concatenate([[True], text[1:] != text[:-1]])
+            yield pd.DataFrame({"lang": lang, "pair": True, "key": left[order[first]].astype(np.int64), "word": right[order[first]].astype(np.int64), "n": np.diff(first, append=len(key)), "texts": np.add.reduceat(other.astype(np.int64), first)})
+        words.clear()
+        pairs.clear()
 
     for batch in chunks(batches):
-        for lang, text in zip(batch["lang"], batch["text"], strict=True):
-            if words := text.encode().split():
-                held.setdefault(lang, Counter()).update(words)
-        if sum(map(len, held.values())) > HELD_WORDS:
+        for lang, group in batch.groupby("lang", sort=False):
+            split = [t.encode().split() for t in group["text"]]
+            size = np.fromiter(map(len, split), np.int64, len(split))
+            if not size.sum():
+                continue
+            own = words.setdefault(lang, Counter())
+            for w in split:
+                own.update(w)
+            codes = np.concatenate([hashes.of(w) for w in split])
+            pairs.setdefault(lang, []).append((before(codes, size), codes, np.repeat(np.arange(text_no, text_no + len(split)), size)))
+            text_no += len(split)
+            held += len(codes)
+        if held > HELD_PAIRS or sum(map(len, words.values())) > HELD_WORDS:
             yield from emit()
+            held = 0
     yield from emit()
 
 
-def count_grams(docs: DataFrame) -> DataFrame:
-    """(lang, key, n): order-5 counts over all rows of docs, which has lang and text without nulls."""
-    emitted = docs.select("lang", "text").mapInPandas(_count, "lang string, key long, n long")
-    return written(emitted.groupBy("lang", "key").agg(F.sum("n").alias("n")), "grams")
+def count_grams(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Counts over all rows of docs, which has lang and text without nulls: of five symbols (lang, key, n), and of word pairs (lang, key, word, n, texts), key the first word and texts the texts that hold the pair."""
+    emitted = docs.select("lang", "text").mapInPandas(_count, "lang string, pair boolean, key long, word long, n long, texts long")
+    counts = written(emitted.groupBy("lang", "pair", "key", "word").agg(F.sum("n").alias("n"), F.sum("texts").alias("texts")), "grams")
+    return counts.where(~F.col("pair")).select("lang", "key", "n"), counts.where("pair").select("lang", "key", "word", "n", "texts")
+
+
+def estimate_words(pairs: DataFrame) -> DataFrame:
+    """(lang, order, key, word, value): the word layer's parts. What is not listed has no count, and leaves all to the lower order."""
+    off = F.when(F.col("n") == 1, F.col("d1")).when(F.col("n") == 2, F.col("d2")).otherwise(F.col("d3"))
+    pairs = pairs.join(F.broadcast(_discounts(pairs)), "lang").withColumn("off", F.when(F.col("texts") == 1, F.col("n")).otherwise(off))
+    total, left = F.sum("n").alias("total"), (F.sum("off") / F.sum("n")).alias("left")
+    first = written(pairs.groupBy("lang", "key").agg(total, left).where("left < 1"), "first-words")
+    words = written(pairs.groupBy("lang", "word").agg(F.count("*").alias("n")), "words")
+    words = words.join(F.broadcast(_discounts(words)), "lang").withColumn("off", F.when(F.col("n") == 1, F.col("n")).otherwise(off))
+    whole = written(words.groupBy("lang").agg(total, left), "languages")
+    words = words.where("n > 1").join(F.broadcast(whole.select("lang", "total")), "lang")
+    part = lambda rows, order, key, word, value: rows.select("lang", F.lit(order).alias("order"), F.lit(key).alias("key") if key == 0 else F.col(key).alias("key"), F.lit(0).cast("long").alias("word") if word == 0 else F.col(word).alias("word"), F.expr(value).cast("double").alias("value"))
+    return written(
+        _union([part(words, WORD, "word", 0, "(n - off) / total"), part(pairs.where("texts > 1"), PAIR, "key", "word", "n - off"), part(first, TOTAL, "key", 0, "total"), part(first, LEFT, "key", 0, "left"), part(whole.withColumn("key", F.lit(0).cast("long")), LEFT_SPELLING, "key", 0, "left")]),
+        "word-layer",
+    )
 
 
 def _discounts(counts: DataFrame) -> DataFrame:
@@ -158,6 +222,13 @@ def _hashed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             yield pd.DataFrame({"hash": entry_hash(lang, int(order), g["key"].to_numpy()).astype(np.int64), "value": g["value"].to_numpy(np.float32)})
 
 
+def _paired(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for frame in batches:
+        key, word = frame["key"].to_numpy(), frame["word"].to_numpy()
+        frame["key"] = np.where(frame["order"] == PAIR, pair_key(key, word).astype(np.int64), key)
+        yield frame[["lang", "order", "key", "value"]]
+
+
 def _as_arrays(key, frame: pd.DataFrame) -> pd.DataFrame:
     h = frame["hash"].to_numpy().astype(np.uint64)
     order = np.argsort(h)
@@ -175,17 +246,33 @@ def _sorted_arrays(entries: DataFrame, value: str) -> tuple[np.ndarray, np.ndarr
 
 @dataclass
 class HashArrays:
-    """Sorted 64-bit hashes of (language, order, n-gram) and their values; the whole model in four arrays."""
+    """Sorted 64-bit hashes of (language, order, n-gram) and their values; the whole model in six arrays."""
 
     hashes: np.ndarray
     logp: np.ndarray
     weight_hashes: np.ndarray
     logw: np.ndarray
+    word_hashes: np.ndarray
+    word_values: np.ndarray
 
     @staticmethod
-    def of(probabilities: DataFrame, weights: DataFrame) -> HashArrays:
+    def of(probabilities: DataFrame, weights: DataFrame, words: DataFrame) -> HashArrays:
         """Sorted on the executors; the driver gets 12 bytes an entry."""
-        return HashArrays(*_sorted_arrays(probabilities, "logp"), *_sorted_arrays(weights, "logw"))
+        words = words.mapInPandas(_paired, "lang string, order int, key long, value double")
+        return HashArrays(*_sorted_arrays(probabilities, "logp"), *_sorted_arrays(weights, "logw"), *_sorted_arrays(words, "value"))
+
+    def _word_part(self, lang: str, order: int, key: np.ndarray, missing: float) -> np.ndarray:
+        uniq, back = np.unique(key, return_inverse=True)
+        hit, value = self._find(self.word_hashes, self.word_values, entry_hash(lang, order, uniq))
+        return np.where(hit, value.astype(np.float64), missing)[back]
+
+    def score_pairs(self, lang: str, left: np.ndarray, right: np.ndarray, spelling: np.ndarray) -> np.ndarray:
+        """Log-probability of each word after the word before; spelling: the word's own by its characters."""
+        total, rest = self._word_part(lang, TOTAL, left, 1.0), self._word_part(lang, LEFT, left, 1.0)
+        known = self._word_part(lang, PAIR, pair_key(left, right), 0.0) / total + rest * self._word_part(lang, WORD, right, 0.0)
+        spelled = self._word_part(lang, LEFT_SPELLING, np.zeros(1, np.uint64), 1.0)[0]
+        with np.errstate(divide="ignore"):
+            return np.logaddexp(np.log(known), np.log(rest * spelled) + spelling)
 
     @staticmethod
     def _find(hashes: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -196,7 +283,7 @@ class HashArrays:
         return hit, np.where(hit, values[at], np.float32(0))
 
     def score(self, lang: str, words: list[str]) -> np.ndarray:
-        """Log-probability of each word, end mark included; unseen n-grams back off order by order."""
+        """Log-probability of each word's spelling, end mark included; unseen n-grams back off order by order."""
         if not words:
             return np.zeros(0)
         key, word = word_grams(words)
@@ -252,7 +339,7 @@ def _measure(model):
             raw = [t.encode() for t in texts]
             words = [t.split() for t in raw]
             size = np.fromiter(map(len, words), np.int64, len(words))
-            codes = np.concatenate([hashes.of(w) for w in words]) if len(words) else np.zeros(0, np.uint64)
+            codes = np.concatenate([hashes.of(w) for w in words])
             doc = np.repeat(np.arange(len(words)), size)
             same = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, raw)), np.int64).reshape(-1, 2)
             out = {
@@ -265,15 +352,20 @@ def _measure(model):
             if arrays is not None:
                 if sum(map(len, scores.values())) > 300_000:
                     scores = {}
-                logp = []
+                logp, left = np.zeros(len(words)), before(codes, size)
                 for lang, group in batch.groupby("lang", sort=False).indices.items():
                     own = scores.setdefault(lang, {})
                     fresh = list({w for i in group for w in words[i] if w not in own})
                     for at in range(0, len(fresh), 100_000):
                         part = fresh[at : at + 100_000]
                         own.update(zip(part, arrays.score(lang, [w.decode() for w in part]).tolist(), strict=True))
-                    logp += [(i, math.fsum(map(own.__getitem__, words[i]))) for i in group]
-                out["logp"] = [v for _, v in sorted(logp)]
+                    mine = np.zeros(len(words), bool)
+                    mine[group] = True
+                    here = mine[doc]
+                    if here.any():
+                        spelling = np.fromiter((own[w] for i in group for w in words[i]), np.float64)
+                        logp += np.bincount(doc[here], weights=arrays.score_pairs(lang, left[here], codes[here], spelling), minlength=len(words))
+                out["logp"] = logp
             yield pd.DataFrame(out)
 
     return run
@@ -291,8 +383,8 @@ def _grams_by_doc(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                 yield pd.DataFrame({"row": row, "lang": lang, "key": key, "n": n}).groupby(["row", "lang", "key"], as_index=False).sum()
 
 
-def score_by_join(docs: DataFrame, probabilities: DataFrame, weights: DataFrame) -> DataFrame:
-    """(row, logp) where the model is too large to broadcast: n-grams meet it order by order in joins. docs: row, lang, text."""
+def spell_by_join(docs: DataFrame, probabilities: DataFrame, weights: DataFrame) -> DataFrame:
+    """(row, logp) of the spelling of all words of a text where the model is too large to broadcast: n-grams meet it order by order in joins. docs: row, lang, text."""
     left = written(docs.select("row", "lang", "text").mapInPandas(_grams_by_doc, "row long, lang string, key long, n long").withColumn("w", F.lit(0.0)), "doc-grams")
     parts = []
     for k in range(ORDER, 0, -1):
@@ -307,6 +399,34 @@ def score_by_join(docs: DataFrame, probabilities: DataFrame, weights: DataFrame)
     return _union(parts).groupBy("row").agg(F.sum("v").alias("logp"))
 
 
+def _pairs_by_doc(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    hashes = WordHash()
+    for batch in chunks(batches):
+        for row, lang, text in zip(batch["row"], batch["lang"], batch["text"], strict=True):
+            if words := text.encode().split():
+                codes = hashes.of(words)
+                pair = pd.DataFrame({"row": row, "lang": lang, "first": before(codes, np.array([len(codes)])).astype(np.int64), "code": codes.astype(np.int64), "text": words})
+                yield pair.groupby(["row", "lang", "first", "code"], as_index=False).agg(text=("text", "first"), n=("text", "size"))
+
+
+def score_by_join(docs: DataFrame, probabilities: DataFrame, weights: DataFrame, words: DataFrame) -> DataFrame:
+    """(row, logp) where the model is too large to broadcast: each distinct word is spelled once, and word pairs meet the word layer's parts in joins. docs: row, lang, text."""
+    left = written(docs.select("row", "lang", "text").mapInPandas(_pairs_by_doc, "row long, lang string, first long, code long, text binary, n long"), "doc-pairs")
+    vocabulary = left.groupBy("lang", "code").agg(F.min("text").cast("string").alias("text"))
+    vocabulary = written(vocabulary.withColumn("row", F.monotonically_increasing_id()), "vocabulary")
+    spelled = spell_by_join(vocabulary, probabilities, weights).join(vocabulary.select("row", "lang", "code"), "row")
+    named = lambda order, name, *on: words.where(F.col("order") == order).select("lang", *(F.col(a).alias(b) for a, b in zip(("key", "word"), on)), F.col("value").alias(name))
+    rows = left.drop("text").join(spelled.select("lang", "code", F.col("logp").alias("spelling")), ["lang", "code"])
+    for part in (named(PAIR, "count", "first", "code"), named(TOTAL, "total", "first"), named(LEFT, "rest", "first"), named(WORD, "word", "code"), named(LEFT_SPELLING, "spelled")):
+        rows = rows.join(part, [c for c in ("lang", "first", "code") if c in part.columns], "left")
+    none = lambda name, value: F.coalesce(F.col(name), F.lit(value))
+    known = none("count", 0.0) / none("total", 1.0) + none("rest", 1.0) * none("word", 0.0)
+    low = F.log(none("rest", 1.0) * none("spelled", 1.0)) + F.col("spelling")
+    # The larger of two logarithms goes outside the sum.
+    both = F.when(known > 0, F.greatest(F.log(known), low) + F.log1p(F.exp(-F.abs(F.log(known) - low)))).otherwise(low)
+    return rows.groupBy("row").agg(F.sum(F.col("n") * both).alias("logp"))
+
+
 def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", lang: str = "lang", model_entries: int = MODEL_ENTRIES, upper: float = UPPER_WIDTH, lower: float = LOWER_WIDTH, count_once: bool = False) -> DataFrame:
     """Counts, perplexity and verdict of every row.
 
@@ -320,18 +440,28 @@ def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", l
     counts n-grams over all rows, or with `count_once` over a language's distinct texts, so that copies move neither it
     nor the bands. An empty table gives no rows. Extra columns are ignored."""
     spark = docs.sparkSession
-    rows = docs.select(id_in(doc_id).alias("doc_id"), F.coalesce(F.col(lang), F.lit("und")).alias("lang"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    probabilities, weights = estimate(count_grams(rows.select("lang", "text").distinct() if count_once else rows))
-    if probabilities.count() + weights.count() <= model_entries:
-        model = spark.sparkContext.broadcast(HashArrays.of(probabilities, weights))
-        measured = rows.mapInPandas(_measure(model), _BASE + ", logp double")
+    lang, text, doc_id = F.coalesce(F.col(lang), F.lit("und")).alias("lang"), F.coalesce(F.col(text), F.lit("")).alias("text"), F.col(doc_id).cast("long").alias("doc_id")
+    rows = numbered(docs.select(doc_id, lang, text), ["doc_id", "lang", "text"])
+    counted = rows
+    if count_once:
+        # Copies are told by digests, and texts shuffled only if too many rows are copies.
+        copies = rows.groupBy("lang", F.sha2("text", 256).alias("same")).agg(F.min("row").alias("first"), F.count("*").alias("n")).where("n > 1")
+        marks = rows.select("row", "lang", F.sha2("text", 256).alias("same"))
+        gone = written(marks.join(copies, ["lang", "same"]).where("row <> first").select("row"), "copies")
+        counted = rows.join(F.broadcast(gone) if gone.count() <= BROADCAST_ROWS else gone, "row", "left_anti")
+    grams, pairs = count_grams(counted)
+    probabilities, weights = estimate(grams)
+    words = estimate_words(pairs)
+    ided = rows.select(F.coalesce("doc_id", F.lit(NULL_ID)).alias("doc_id"), "lang", "text", "row")
+    if probabilities.count() + weights.count() + words.count() <= model_entries:
+        model = spark.sparkContext.broadcast(HashArrays.of(probabilities, weights, words))
+        measured = ided.drop("row").mapInPandas(_measure(model), _BASE + ", logp double")
     else:
-        numbered = written(rows.withColumn("row", F.monotonically_increasing_id()), "numbered")
-        base = numbered.select(F.col("row").alias("doc_id"), "lang", "text").mapInPandas(_measure(None), _BASE).withColumnRenamed("doc_id", "row")
-        base = base.join(score_by_join(numbered, probabilities, weights), "row", "left")
-        measured = base.join(numbered.select("row", "doc_id"), "row").withColumn("logp", F.coalesce("logp", F.lit(0.0)))
+        base = rows.select(F.col("row").alias("doc_id"), "lang", "text").mapInPandas(_measure(None), _BASE).withColumnRenamed("doc_id", "row")
+        base = base.join(score_by_join(rows, probabilities, weights, words), "row", "left")
+        measured = base.join(ided.select("row", "doc_id"), "row").withColumn("logp", F.coalesce("logp", F.lit(0.0)))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
-    measured = measured.withColumn("base_failed", failed).withColumn("nll", F.when(F.col("n_words") > 0, -F.col("logp") / (F.col("word_chars") + F.col("n_words"))))
+    measured = measured.withColumn("base_failed", failed).withColumn("nll", F.when(F.col("n_words") > 0, F.round(-F.col("logp") / (F.col("word_chars") + F.col("n_words")), 9)))
     measured = written(measured.drop("logp").withColumn("doc_id", id_back("doc_id")), "measured")
     # Copies of a text have one score, and count once.
     good = measured.where(~F.col("base_failed")).groupBy("lang", "same1", "same2").agg(F.min("nll").alias("nll"))

@@ -45,6 +45,45 @@ def brute_model(texts):
     return probs
 
 
+def discounts(counts):
+    c = Counter(counts)
+    y = c[1] / (c[1] + 2 * c[2]) if c[1] else 0.5
+    return [min(i - 0.01, max(0.01, i - (i + 1) * y * c[i + 1] / c[i] if c[i] else y)) for i in (1, 2, 3)]
+
+
+def brute_words(texts):
+    """Parts of the word layer, by dictionaries: pairs of words, discounted, without those of one text; continuations, without those of one word."""
+    pair, texts_of = Counter(), Counter()
+    for t in texts:
+        w = re.findall(r"[^\x20\x09-\x0D]+", t or "")
+        own = list(zip(["", *w], w, strict=False))
+        pair.update(own)
+        texts_of.update(set(own))
+    d, total, left = discounts(pair.values()), Counter(), Counter()
+    off = {p: n if texts_of[p] == 1 else d[min(n, 3) - 1] for p, n in pair.items()}
+    for p, n in pair.items():
+        total[p[0]] += n
+        left[p[0]] += off[p]
+    after = Counter(w for _, w in pair)
+    d = discounts(after.values())
+    word_off = {w: n if n == 1 else d[min(n, 3) - 1] for w, n in after.items()}
+    every = sum(after.values())
+    return (
+        {p: (n - off[p]) / total[p[0]] for p, n in pair.items()}, {h: left[h] / total[h] for h in total},
+        {w: (n - word_off[w]) / every for w, n in after.items()}, sum(word_off.values()) / every if every else 1.0,
+    )
+
+
+def brute_text(layer, probs, words):
+    pair, left, word, spelled = layer
+    out = 0.0
+    for v, w in zip(["", *words], words, strict=False):
+        rest = left.get(v, 1.0)
+        known, low = pair.get((v, w), 0.0) + rest * word.get(w, 0.0), math.log(rest * spelled) + brute_score(probs, w)
+        out += float(np.logaddexp(math.log(known), low)) if known else low
+    return out
+
+
 def brute_score(probs, word):
     s, out = "\0" * 4 + word + "\1", 0.0
     for i in range(4, len(s)):
@@ -76,13 +115,46 @@ def test_base_counts(judged):
 def test_perplexity(judged):
     docs, got = judged
     for lang, part in docs.groupby("lang"):
-        probs = brute_model(part["text"])
+        probs, layer = brute_model(part["text"]), brute_words(part["text"])
         for i, t in list(zip(part["doc_id"], part["text"], strict=True))[:15]:
             words = re.findall(r"[^\x20\x09-\x0D]+", t)
-            want = -sum(brute_score(probs, w) for w in words) / (sum(map(len, words)) + len(words)) if words else None
+            want = -brute_text(layer, probs, words) / (sum(map(len, words)) + len(words)) if words else None
             assert want is None or got.loc[i, "nll"] == pytest.approx(want, rel=1e-5), (lang, i)
 
 
+def test_counts_of_word_pairs(spark, small, monkeypatch):
+    """Whatever a task holds before it emits, pairs have the counts and texts of brute force, and the model grows with the documents."""
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("lang", "text")
+    want, texts = Counter(), Counter()
+    for r in docs.collect():
+        w = [x.encode() for x in re.findall(r"[^\x20\x09-\x0D]+", r["text"])]
+        code = [0, *np.array([P.WordHash()[x] for x in w], np.uint64).astype(np.int64).tolist()]
+        own = [(r["lang"], a, b) for a, b in zip(code, code[1:], strict=False)]
+        want.update(own)
+        texts.update(set(own))
+    got = {(r["lang"], r["key"], r["word"]): (r["n"], r["texts"]) for r in P.count_grams(docs)[1].collect()}
+    assert got == {k: (n, texts[k]) for k, n in want.items()}
+    monkeypatch.setattr(P, "HELD_PAIRS", 1_000)
+    batch = docs.toPandas()
+    many = list(P._count(iter([batch.iloc[i : i + 5] for i in range(0, len(batch), 5)])))
+    assert sum(f["n"][f["pair"]].sum() for f in many) == sum(want.values()) and sum(f["texts"][f["pair"]].sum() for f in many) == sum(texts.values())
+
+
+def test_order_of_words_counts(spark, sf):
+    """The same words in another order score worse, in every language."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text", "lang")
+    rng, mixed = np.random.default_rng(5), []
+    for r in docs.where("doc_id % 20 = 0").collect():
+        words = r["text"].split()
+        if len(words) >= 50:
+            mixed.append((r["doc_id"] + 10_000_000, " ".join(words[k] for k in rng.permutation(len(words))), r["lang"]))
+    judged = P.judge_quality(docs.union(spark.createDataFrame(mixed, "doc_id long, text string, lang string")), count_once=True).toPandas().set_index("doc_id")
+    worse = [judged.loc[i, "nll"] > judged.loc[i - 10_000_000, "nll"] for i, _, _ in mixed]
+    print("shuffled", len(mixed), "worse", np.mean(worse), "kept", np.mean([judged.loc[i, "kept"] for i, _, _ in mixed]), "originals kept", np.mean([judged.loc[i - 10_000_000, "kept"] for i, _, _ in mixed]))
+    print(judged.groupby("lang")[["nll", "low", "high"]].median(), judged[~judged["base_failed"]].groupby("lang")["kept"].mean())
+    assert len(mixed) > 20 and np.mean(worse) > 0.95
+
+
 def test_bands_keep_prose_and_reject_marks(judged):
     docs, got = judged
     good = got[~got["base_failed"]]
@@ -92,7 +164,8 @@ def test_bands_keep_prose_and_reject_marks(judged):
 
 def test_unseen_words_back_off(spark):
     docs = spark.createDataFrame([(1, "abc abd abd bcd " * 5, "en"), (2, "abc bbc cab", "en")], "doc_id long, text string, lang string")
-    arrays = P.HashArrays.of(*P.estimate(P.count_grams(docs)))
+    grams, pairs = P.count_grams(docs)
+    arrays = P.HashArrays.of(*P.estimate(grams), P.estimate_words(pairs))
     probs = brute_model([r["text"] for r in docs.collect()])
     words = ["abc", "zzz", "bcab", "abdd", "\U0001f600"]
     want = [brute_score(probs, w) for w in words[:4]]
