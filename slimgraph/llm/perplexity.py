@@ -37,8 +37,13 @@ WORD, PAIR, TOTAL, LEFT, LEFT_SPELLING = 11, 12, 13, 14, 15
 MODEL_ENTRIES = 8_000_000
 #: Distinct words that a counting task holds before it emits their n-grams.
 HELD_WORDS = 250_000
-#: Word pairs (24 bytes each) that a counting task holds before it emits their counts.
+#: Word pairs (20 bytes each) that a counting task holds before it emits their counts.
 HELD_PAIRS = 4_000_000
+#: Code points of text for each task that merges pairs: some five million pairs.
+MERGE_CHARS = 30_000_000
+#: Kinds of merged counts: texts by pair, of all pairs by first word, and pairs of one text only.
+BY_PAIR, BY_FIRST, SINGLES = 0, 1, 2
+_MIX = (0xBF58476D1CE4E5B9, 0x94D049BB133111EB)
 #: Band: quartiles of a language's documents, widened by this many interquartile ranges on either side.
 UPPER_WIDTH, LOWER_WIDTH = 4.0, 4.0
 #: Documents a language needs for bands of its own; others get the bands of all.
@@ -72,92 +77,160 @@ def word_grams(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return key.astype(np.int64), np.repeat(np.arange(len(words)), size + 1)
 
 
-def pair_key(first: np.ndarray, second: np.ndarray) -> np.ndarray:
+def unmix(x: np.ndarray) -> np.ndarray:
+    """The values whose splitmix is x."""
+
+    def unshift(y: np.ndarray, by: int) -> np.ndarray:
+        out = y
+        for _ in range(64 // by):
+            out = y ^ (out >> np.uint64(by))
+        return out
+
     with np.errstate(over="ignore"):
-        return splitmix(first.astype(np.uint64)) + second.astype(np.uint64)
+        x = unshift(x, 31) * np.uint64(pow(_MIX[1], -1, 1 << 64))
+        x = unshift(x, 27) * np.uint64(pow(_MIX[0], -1, 1 << 64))
+        return unshift(x, 30) - np.uint64(0x9E3779B97F4A7C15)
+
+
+def pack_sorted(values: np.ndarray) -> bytes:
+    """Sorted values as the bytes of their gaps, lowest bytes first: the highest are zeros, which an exchange's compression takes out."""
+    return np.diff(values, prepend=np.uint64(0)).astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def unpack_sorted(raw: bytes) -> np.ndarray:
+    return np.cumsum(np.frombuffer(raw, np.uint8).reshape(8, -1).T.copy().view("<u8").reshape(-1), dtype=np.uint64)
 
 
 def before(codes: np.ndarray, size: np.ndarray) -> np.ndarray:
     """Each word's word before, START for the first of each text; size: words of the texts one after another."""
-    out = np.roll(codes, 1)
+    out = np.roll(codes, 1)  # a copy
     out[(np.cumsum(size) - size)[size > 0]] = START
     return out
 
 
 def _count(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    words: dict[str, Counter] = {}
-    pairs: dict[str, list] = {}
-    hashes, text_no, held = WordHash(), 0, 0
+    held: dict[str, Counter] = {}
 
     def emit() -> Iterator[pd.DataFrame]:
-        for lang, seen in words.items():
-            names = [w.decode() for w in seen]
+        for lang, words in held.items():
+            names = [w.decode() for w in words]
             for at in range(0, len(names), 100_000):
                 key, word = word_grams(names[at : at + 100_000])
-                n = np.fromiter(seen.values(), np.int64, len(seen))[at : at + 100_000][word]
+                n = np.fromiter(words.values(), np.int64, len(words))[at : at + 100_000][word]
                 order = np.argsort(key, kind="stable")
                 key, n = key[order], n[order]
                 first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-                yield pd.DataFrame({"lang": lang, "pair": False, "key": key[first], "word": 0, "n": np.add.reduceat(n, first), "texts": 0})
-        for lang, parts in pairs.items():
-            left, right, text = (np.concatenate(x) for x in zip(*parts, strict=True))
-            key = pair_key(left, right)
-            # Stable, so that a pair's texts stand together.
-            order = np.argsort(key, kind="stable")
-            key, text = key[order], text[order]
-            new = np.concatenate([[True], key[1:] != key[:-1]])
-            first = np.flatnonzero(new)
-            other = new | np.concatenate([[True], text[1:] != text[:-1]])
-            yield pd.DataFrame({"lang": lang, "pair": True, "key": left[order[first]].astype(np.int64), "word": right[order[first]].astype(np.int64), "n": np.diff(first, append=len(key)), "texts": np.add.reduceat(other.astype(np.int64), first)})
-        words.clear()
-        pairs.clear()
+                yield pd.DataFrame({"lang": lang, "key": key[first], "n": np.add.reduceat(n, first)})
+        held.clear()
 
     for batch in chunks(batches):
-        for lang, group in batch.groupby("lang", sort=False):
-            split = [t.encode().split() for t in group["text"]]
-            size = np.fromiter(map(len, split), np.int64, len(split))
-            if not size.sum():
-                continue
-            own = words.setdefault(lang, Counter())
-            for w in split:
-                own.update(w)
-            codes = np.concatenate([hashes.of(w) for w in split])
-            pairs.setdefault(lang, []).append((before(codes, size), codes, np.repeat(np.arange(text_no, text_no + len(split)), size)))
-            text_no += len(split)
-            held += len(codes)
-        if held > HELD_PAIRS or sum(map(len, words.values())) > HELD_WORDS:
+        for lang, text in zip(batch["lang"], batch["text"], strict=True):
+            if words := text.encode().split():
+                held.setdefault(lang, Counter()).update(words)
+        if sum(map(len, held.values())) > HELD_WORDS:
             yield from emit()
-            held = 0
     yield from emit()
 
 
-def count_grams(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Counts over all rows of docs, which has lang and text without nulls: of five symbols (lang, key, n), and of word pairs (lang, key, word, n, texts), key the first word and texts the texts that hold the pair."""
-    emitted = docs.select("lang", "text").mapInPandas(_count, "lang string, pair boolean, key long, word long, n long, texts long")
-    counts = written(emitted.groupBy("lang", "pair", "key", "word").agg(F.sum("n").alias("n"), F.sum("texts").alias("texts")), "grams")
-    return counts.where(~F.col("pair")).select("lang", "key", "n"), counts.where("pair").select("lang", "key", "word", "n", "texts")
+def count_grams(docs: DataFrame) -> DataFrame:
+    """(lang, key, n): order-5 counts over all rows of docs, which has lang and text without nulls."""
+    emitted = docs.select("lang", "text").mapInPandas(_count, "lang string, key long, n long")
+    return written(emitted.groupBy("lang", "key").agg(F.sum("n").alias("n")), "grams")
+
+
+def _pair_blocks(parts: int):
+    """Counts of a task's pairs as packed runs: one row for each language, kind and range of mixed keys."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        pairs: dict[str, list] = {}
+        hashes, text_no, held = WordHash(), 0, 0
+
+        def blocks(lang: str, kind: int, key: np.ndarray, n: np.ndarray) -> Iterator[dict]:
+            """key: mixed and sorted."""
+            cuts = np.searchsorted(key, np.array([(k << 64) // parts for k in range(1, parts)], np.uint64))
+            for part, (k, m) in enumerate(zip(np.split(key, cuts), np.split(n, cuts), strict=True)):
+                if len(k):
+                    yield {"lang": lang, "kind": kind, "part": part, "once": pack_sorted(k[m == 1]), "more": pack_sorted(k[m > 1]), "n": m[m > 1].astype("<i8").tobytes()}
+
+        def emit() -> Iterator[pd.DataFrame]:
+            for lang, runs in pairs.items():
+                key, text = (np.concatenate(x) for x in zip(*runs, strict=True))
+                # Stable, so that a pair's texts stand together.
+                order = np.argsort(key, kind="stable")
+                key, text = key[order], text[order]
+                other = np.concatenate([[True], (key[1:] != key[:-1]) | (text[1:] != text[:-1])])
+                key, n = np.unique(key[other], return_counts=True)
+                first, at = np.unique(unmix(key) >> np.uint64(32), return_inverse=True)
+                all_of, mixed = np.bincount(at, weights=n).astype(np.int64), splitmix(first)
+                by = np.argsort(mixed)
+                for rows in (blocks(lang, BY_PAIR, key, n), blocks(lang, BY_FIRST, mixed[by], all_of[by])):
+                    for row in rows:
+                        yield pd.DataFrame([row])
+            pairs.clear()
+
+        for batch in chunks(batches):
+            for lang, group in batch.groupby("lang", sort=False):
+                split = [t.encode().split() for t in group["text"]]
+                size = np.fromiter(map(len, split), np.int64, len(split))
+                if size.sum():
+                    codes = np.concatenate([hashes.of(w) for w in split]) >> np.uint64(32)
+                    pairs.setdefault(lang, []).append((splitmix((before(codes, size) << np.uint64(32)) | codes), np.repeat(np.arange(text_no, text_no + len(split), dtype=np.int32), size)))
+                    held += len(codes)
+                text_no += len(split)
+            if held > HELD_PAIRS:
+                yield from emit()
+                held = 0
+        yield from emit()
+
+    return run
+
+
+def _merge_blocks(key, frame: pd.DataFrame) -> pd.DataFrame:
+    lang, kind, _ = key
+    keys = [unpack_sorted(x) for x in frame["once"]] + [unpack_sorted(x) for x in frame["more"]]
+    counts = [np.ones(sum(map(len, keys[: len(frame)])), np.int64)] + [np.frombuffer(x, "<i8") for x in frame["n"]]
+    keys, counts = np.concatenate(keys), np.concatenate(counts)
+    order = np.argsort(keys)
+    keys, counts = keys[order], counts[order]
+    first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+    n, keys = np.add.reduceat(counts, first), unmix(keys[first]).astype(np.int64)
+    if kind == BY_FIRST:
+        return pd.DataFrame({"lang": lang, "kind": kind, "key": keys, "n": n})
+    kept = n > 1
+    return pd.DataFrame({"lang": lang, "kind": np.append(np.full(kept.sum(), kind), SINGLES), "key": np.append(keys[kept], 0), "n": np.append(n[kept], (~kept).sum())})
 
 
-def estimate_words(pairs: DataFrame) -> DataFrame:
-    """(lang, order, key, word, value): the word layer's parts. What is not listed has no count, and leaves all to the lower order."""
+def count_pairs(docs: DataFrame, chars: int) -> DataFrame:
+    """(lang, kind, key, n) over all rows of docs, which has lang and text without nulls and about so many code points.
+
+    BY_PAIR: texts that hold a pair, for pairs of two texts or more (key: first word's hash, then second's, 32 bits each); BY_FIRST: the sum
+    of texts over all pairs with a first word; SINGLES: how many pairs one text only holds. Pairs travel as sorted runs, ranges of keys merge in a task each."""
+    parts = max(16, -(-chars // MERGE_CHARS))
+    blocks = docs.select("lang", "text").mapInPandas(_pair_blocks(parts), "lang string, kind int, part int, once binary, more binary, n binary")
+    return written(blocks.groupBy("lang", "kind", "part").applyInPandas(_merge_blocks, "lang string, kind int, key long, n long"), "pairs")
+
+
+def estimate_words(counts: DataFrame) -> DataFrame:
+    """(lang, order, key, value): the word layer's parts. What is not listed has no count, and leaves all to the lower order."""
     off = F.when(F.col("n") == 1, F.col("d1")).when(F.col("n") == 2, F.col("d2")).otherwise(F.col("d3"))
-    pairs = pairs.join(F.broadcast(_discounts(pairs)), "lang").withColumn("off", F.when(F.col("texts") == 1, F.col("n")).otherwise(off))
-    total, left = F.sum("n").alias("total"), (F.sum("off") / F.sum("n")).alias("left")
-    first = written(pairs.groupBy("lang", "key").agg(total, left).where("left < 1"), "first-words")
-    words = written(pairs.groupBy("lang", "word").agg(F.count("*").alias("n")), "words")
-    words = words.join(F.broadcast(_discounts(words)), "lang").withColumn("off", F.when(F.col("n") == 1, F.col("n")).otherwise(off))
-    whole = written(words.groupBy("lang").agg(total, left), "languages")
-    words = words.where("n > 1").join(F.broadcast(whole.select("lang", "total")), "lang")
-    part = lambda rows, order, key, word, value: rows.select("lang", F.lit(order).alias("order"), F.lit(key).alias("key") if key == 0 else F.col(key).alias("key"), F.lit(0).cast("long").alias("word") if word == 0 else F.col(word).alias("word"), F.expr(value).cast("double").alias("value"))
-    return written(
-        _union([part(words, WORD, "word", 0, "(n - off) / total"), part(pairs.where("texts > 1"), PAIR, "key", "word", "n - off"), part(first, TOTAL, "key", 0, "total"), part(first, LEFT, "key", 0, "left"), part(whole.withColumn("key", F.lit(0).cast("long")), LEFT_SPELLING, "key", 0, "left")]),
-        "word-layer",
-    )
-
-
-def _discounts(counts: DataFrame) -> DataFrame:
-    """(lang, d1, d2, d3) by the closed form from counts of counts; where a count is missing, the discount is that of plain Kneser-Ney."""
+    singles = counts.where(F.col("kind") == SINGLES).groupBy("lang").agg(F.sum("n").alias("once"))
+    kept = counts.where(F.col("kind") == BY_PAIR).select("lang", "key", "n", F.shiftrightunsigned("key", 32).alias("first"), F.col("key").bitwiseAND(F.lit(0xFFFFFFFF)).alias("word"))
+    pairs = kept.join(F.broadcast(_discounts(kept, singles)), "lang").withColumn("held", F.col("n") - off)
+    first = pairs.groupBy("lang", F.col("first").alias("key")).agg(F.sum("held").alias("held")).join(counts.where(F.col("kind") == BY_FIRST).drop("kind"), ["lang", "key"])
+    first = written(first.select("lang", "key", F.col("n").alias("total"), (1 - F.col("held") / F.col("n")).alias("left")), "first-words")
+    words = written(kept.groupBy("lang", F.col("word").alias("key")).agg(F.count("*").alias("n")), "words")
+    words = words.join(F.broadcast(_discounts(words)), "lang").withColumn("off", off)
+    whole = written(words.groupBy("lang").agg(F.sum("n").alias("total"), (F.sum("off") / F.sum("n")).alias("left")), "languages")
+    words = words.join(F.broadcast(whole.select("lang", "total")), "lang")
+    part = lambda rows, order, key, value: rows.select("lang", F.lit(order).alias("order"), F.expr(key).cast("long").alias("key"), F.expr(value).cast("double").alias("value"))
+    return written(_union([part(words, WORD, "key", "(n - off) / total"), part(pairs, PAIR, "key", "held"), part(first, TOTAL, "key", "total"), part(first, LEFT, "key", "left"), part(whole, LEFT_SPELLING, "0", "left")]), "word-layer")
+
+
+def _discounts(counts: DataFrame, once: DataFrame | None = None) -> DataFrame:
+    """(lang, d1, d2, d3) by the closed form from counts of counts (once: those of one, where counts lacks them); where a count is missing, the discount is that of plain Kneser-Ney."""
     c = counts.groupBy("lang").agg(*(F.sum((F.col("n") == i).cast("long")).cast("double").alias(f"c{i}") for i in (1, 2, 3, 4)))
+    if once is not None:
+        c = c.drop("c1").join(once.select("lang", F.col("once").cast("double").alias("c1")), "lang")
     y = F.when(F.col("c1") > 0, F.col("c1") / (F.col("c1") + 2 * F.col("c2"))).otherwise(0.5)
 
     def d(i: int) -> Column:
@@ -222,13 +295,6 @@ def _hashed(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
             yield pd.DataFrame({"hash": entry_hash(lang, int(order), g["key"].to_numpy()).astype(np.int64), "value": g["value"].to_numpy(np.float32)})
 
 
-def _paired(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    for frame in batches:
-        key, word = frame["key"].to_numpy(), frame["word"].to_numpy()
-        frame["key"] = np.where(frame["order"] == PAIR, pair_key(key, word).astype(np.int64), key)
-        yield frame[["lang", "order", "key", "value"]]
-
-
 def _as_arrays(key, frame: pd.DataFrame) -> pd.DataFrame:
     h = frame["hash"].to_numpy().astype(np.uint64)
     order = np.argsort(h)
@@ -258,7 +324,6 @@ class HashArrays:
     @staticmethod
     def of(probabilities: DataFrame, weights: DataFrame, words: DataFrame) -> HashArrays:
         """Sorted on the executors; the driver gets 12 bytes an entry."""
-        words = words.mapInPandas(_paired, "lang string, order int, key long, value double")
         return HashArrays(*_sorted_arrays(probabilities, "logp"), *_sorted_arrays(weights, "logw"), *_sorted_arrays(words, "value"))
 
     def _word_part(self, lang: str, order: int, key: np.ndarray, missing: float) -> np.ndarray:
@@ -269,7 +334,7 @@ class HashArrays:
     def score_pairs(self, lang: str, left: np.ndarray, right: np.ndarray, spelling: np.ndarray) -> np.ndarray:
         """Log-probability of each word after the word before; spelling: the word's own by its characters."""
         total, rest = self._word_part(lang, TOTAL, left, 1.0), self._word_part(lang, LEFT, left, 1.0)
-        known = self._word_part(lang, PAIR, pair_key(left, right), 0.0) / total + rest * self._word_part(lang, WORD, right, 0.0)
+        known = self._word_part(lang, PAIR, (left << np.uint64(32)) | right, 0.0) / total + rest * self._word_part(lang, WORD, right, 0.0)
         spelled = self._word_part(lang, LEFT_SPELLING, np.zeros(1, np.uint64), 1.0)[0]
         with np.errstate(divide="ignore"):
             return np.logaddexp(np.log(known), np.log(rest * spelled) + spelling)
@@ -352,7 +417,8 @@ def _measure(model):
             if arrays is not None:
                 if sum(map(len, scores.values())) > 300_000:
                     scores = {}
-                logp, left = np.zeros(len(words)), before(codes, size)
+                right = codes >> np.uint64(32)
+                logp, left = np.zeros(len(words)), before(right, size)
                 for lang, group in batch.groupby("lang", sort=False).indices.items():
                     own = scores.setdefault(lang, {})
                     fresh = list({w for i in group for w in words[i] if w not in own})
@@ -364,7 +430,7 @@ def _measure(model):
                     here = mine[doc]
                     if here.any():
                         spelling = np.fromiter((own[w] for i in group for w in words[i]), np.float64)
-                        logp += np.bincount(doc[here], weights=arrays.score_pairs(lang, left[here], codes[here], spelling), minlength=len(words))
+                        logp += np.bincount(doc[here], weights=arrays.score_pairs(lang, left[here], right[here], spelling), minlength=len(words))
                 out["logp"] = logp
             yield pd.DataFrame(out)
 
@@ -404,21 +470,22 @@ def _pairs_by_doc(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for batch in chunks(batches):
         for row, lang, text in zip(batch["row"], batch["lang"], batch["text"], strict=True):
             if words := text.encode().split():
-                codes = hashes.of(words)
+                codes = hashes.of(words) >> np.uint64(32)
                 pair = pd.DataFrame({"row": row, "lang": lang, "first": before(codes, np.array([len(codes)])).astype(np.int64), "code": codes.astype(np.int64), "text": words})
-                yield pair.groupby(["row", "lang", "first", "code"], as_index=False).agg(text=("text", "first"), n=("text", "size"))
+                yield pair.groupby(["row", "lang", "first", "code", "text"], as_index=False).agg(n=("text", "size"))
 
 
 def score_by_join(docs: DataFrame, probabilities: DataFrame, weights: DataFrame, words: DataFrame) -> DataFrame:
     """(row, logp) where the model is too large to broadcast: each distinct word is spelled once, and word pairs meet the word layer's parts in joins. docs: row, lang, text."""
     left = written(docs.select("row", "lang", "text").mapInPandas(_pairs_by_doc, "row long, lang string, first long, code long, text binary, n long"), "doc-pairs")
-    vocabulary = left.groupBy("lang", "code").agg(F.min("text").cast("string").alias("text"))
+    vocabulary = left.select("lang", "text").distinct().withColumn("text", F.col("text").cast("string"))
     vocabulary = written(vocabulary.withColumn("row", F.monotonically_increasing_id()), "vocabulary")
-    spelled = spell_by_join(vocabulary, probabilities, weights).join(vocabulary.select("row", "lang", "code"), "row")
-    named = lambda order, name, *on: words.where(F.col("order") == order).select("lang", *(F.col(a).alias(b) for a, b in zip(("key", "word"), on)), F.col("value").alias(name))
-    rows = left.drop("text").join(spelled.select("lang", "code", F.col("logp").alias("spelling")), ["lang", "code"])
-    for part in (named(PAIR, "count", "first", "code"), named(TOTAL, "total", "first"), named(LEFT, "rest", "first"), named(WORD, "word", "code"), named(LEFT_SPELLING, "spelled")):
-        rows = rows.join(part, [c for c in ("lang", "first", "code") if c in part.columns], "left")
+    spelled = spell_by_join(vocabulary, probabilities, weights).join(vocabulary, "row")
+    named = lambda order, name, *on: words.where(F.col("order") == order).select("lang", *(F.col("key").alias(c) for c in on), F.col("value").alias(name))
+    rows = left.withColumn("text", F.col("text").cast("string")).join(spelled.select("lang", "text", F.col("logp").alias("spelling")), ["lang", "text"]).drop("text")
+    rows = rows.withColumn("pair", F.shiftleft("first", 32).bitwiseOR(F.col("code")))
+    for part in (named(PAIR, "count", "pair"), named(TOTAL, "total", "first"), named(LEFT, "rest", "first"), named(WORD, "word", "code"), named(LEFT_SPELLING, "spelled")):
+        rows = rows.join(part, [c for c in part.columns if c in ("lang", "pair", "first", "code")], "left")
     none = lambda name, value: F.coalesce(F.col(name), F.lit(value))
     known = none("count", 0.0) / none("total", 1.0) + none("rest", 1.0) * none("word", 0.0)
     low = F.log(none("rest", 1.0) * none("spelled", 1.0)) + F.col("spelling")
@@ -449,9 +516,9 @@ def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", l
         marks = rows.select("row", "lang", F.sha2("text", 256).alias("same"))
         gone = written(marks.join(copies, ["lang", "same"]).where("row <> first").select("row"), "copies")
         counted = rows.join(F.broadcast(gone) if gone.count() <= BROADCAST_ROWS else gone, "row", "left_anti")
-    grams, pairs = count_grams(counted)
-    probabilities, weights = estimate(grams)
-    words = estimate_words(pairs)
+    chars = docs.agg(F.sum(F.char_length(text))).head()[0] or 0
+    probabilities, weights = estimate(count_grams(counted))
+    words = estimate_words(count_pairs(counted, chars))
     ided = rows.select(F.coalesce("doc_id", F.lit(NULL_ID)).alias("doc_id"), "lang", "text", "row")
     if probabilities.count() + weights.count() + words.count() <= model_entries:
         model = spark.sparkContext.broadcast(HashArrays.of(probabilities, weights, words))

@@ -3,6 +3,7 @@ import re
 from collections import Counter
 
 import numpy as np
+import pandas as pd
 import pytest
 
 from slimgraph.llm import perplexity as P
@@ -52,25 +53,22 @@ def discounts(counts):
 
 
 def brute_words(texts):
-    """Parts of the word layer, by dictionaries: pairs of words, discounted, without those of one text; continuations, without those of one word."""
-    pair, texts_of = Counter(), Counter()
+    """Parts of the word layer, by dictionaries: texts by pair of words, discounted, without pairs of one text; continuations over the pairs that stay."""
+    pair = Counter()
     for t in texts:
         w = re.findall(r"[^\x20\x09-\x0D]+", t or "")
-        own = list(zip(["", *w], w, strict=False))
-        pair.update(own)
-        texts_of.update(set(own))
-    d, total, left = discounts(pair.values()), Counter(), Counter()
-    off = {p: n if texts_of[p] == 1 else d[min(n, 3) - 1] for p, n in pair.items()}
+        pair.update(set(zip(["", *w], w, strict=False)))
+    d, total, held = discounts(pair.values()), Counter(), Counter()
+    kept = {p: n - d[min(n, 3) - 1] for p, n in pair.items() if n > 1}
     for p, n in pair.items():
         total[p[0]] += n
-        left[p[0]] += off[p]
-    after = Counter(w for _, w in pair)
-    d = discounts(after.values())
-    word_off = {w: n if n == 1 else d[min(n, 3) - 1] for w, n in after.items()}
-    every = sum(after.values())
+        held[p[0]] += kept.get(p, 0)
+    after = Counter(w for _, w in kept)
+    d, every = discounts(after.values()), sum(after.values())
+    off = {w: d[min(n, 3) - 1] for w, n in after.items()}
     return (
-        {p: (n - off[p]) / total[p[0]] for p, n in pair.items()}, {h: left[h] / total[h] for h in total},
-        {w: (n - word_off[w]) / every for w, n in after.items()}, sum(word_off.values()) / every if every else 1.0,
+        {p: n / total[p[0]] for p, n in kept.items()}, {h: 1 - held[h] / total[h] for h in total},
+        {w: (n - off[w]) / every for w, n in after.items()}, sum(off.values()) / every if every else 1.0,
     )
 
 
@@ -123,21 +121,36 @@ def test_perplexity(judged):
 
 
 def test_counts_of_word_pairs(spark, small, monkeypatch):
-    """Whatever a task holds before it emits, pairs have the counts and texts of brute force, and the model grows with the documents."""
+    """However many pairs a task holds and ranges are merged, counts are those of brute force."""
     docs = spark.read.parquet(f"{small}/documents.parquet").select("lang", "text")
-    want, texts = Counter(), Counter()
+    texts, hashes = Counter(), P.WordHash()
     for r in docs.collect():
-        w = [x.encode() for x in re.findall(r"[^\x20\x09-\x0D]+", r["text"])]
-        code = [0, *np.array([P.WordHash()[x] for x in w], np.uint64).astype(np.int64).tolist()]
-        own = [(r["lang"], a, b) for a, b in zip(code, code[1:], strict=False)]
-        want.update(own)
-        texts.update(set(own))
-    got = {(r["lang"], r["key"], r["word"]): (r["n"], r["texts"]) for r in P.count_grams(docs)[1].collect()}
-    assert got == {k: (n, texts[k]) for k, n in want.items()}
-    monkeypatch.setattr(P, "HELD_PAIRS", 1_000)
-    batch = docs.toPandas()
-    many = list(P._count(iter([batch.iloc[i : i + 5] for i in range(0, len(batch), 5)])))
-    assert sum(f["n"][f["pair"]].sum() for f in many) == sum(want.values()) and sum(f["texts"][f["pair"]].sum() for f in many) == sum(texts.values())
+        code = [0, *(hashes[x.encode()] >> 32 for x in re.findall(r"[^\x20\x09-\x0D]+", r["text"]))]
+        texts.update({(r["lang"], a, b) for a, b in zip(code, code[1:], strict=False)})
+    firsts, singles = Counter(), Counter()
+    for (lang, a, _), n in texts.items():
+        firsts[lang, a] += n
+        singles[lang] += n == 1
+    for most, chars in ((4_000_000, 0), (10_000, 100 * P.MERGE_CHARS)):
+        # Workers get the run function by value, with the module's constant of their own; held runs are tested here.
+        rows = P.count_pairs(docs, chars).collect()
+        assert {(r["lang"], r["key"] >> 32 & 0xFFFFFFFF, r["key"] & 0xFFFFFFFF): r["n"] for r in rows if r["kind"] == P.BY_PAIR} == {k: n for k, n in texts.items() if n > 1}
+        assert {(r["lang"], r["key"]): r["n"] for r in rows if r["kind"] == P.BY_FIRST} == firsts
+        got = Counter()
+        for r in rows:
+            got[r["lang"]] += r["n"] * (r["kind"] == P.SINGLES)
+        assert +got == +singles
+        monkeypatch.setattr(P, "HELD_PAIRS", most)
+        batch = docs.toPandas()
+        blocks = pd.concat(P._pair_blocks(3)(iter([batch.iloc[i : i + 5] for i in range(0, len(batch), 5)])))
+        merged = pd.concat(P._merge_blocks(k, f) for k, f in blocks.groupby(["lang", "kind", "part"]))
+        assert sum(merged["kind"] == P.BY_PAIR) == sum(n > 1 for n in texts.values())
+
+
+def test_packed_runs():
+    values = np.sort(np.random.default_rng(1).integers(0, 1 << 64, 1000, np.uint64))
+    for x in (values, values[:1], values[:0], np.array([0, 1, (1 << 64) - 1], np.uint64)):
+        assert (P.unpack_sorted(P.pack_sorted(x)) == x).all() and (P.unmix(P.splitmix(x)) == x).all()
 
 
 def test_order_of_words_counts(spark, sf):
@@ -164,8 +177,7 @@ def test_bands_keep_prose_and_reject_marks(judged):
 
 def test_unseen_words_back_off(spark):
     docs = spark.createDataFrame([(1, "abc abd abd bcd " * 5, "en"), (2, "abc bbc cab", "en")], "doc_id long, text string, lang string")
-    grams, pairs = P.count_grams(docs)
-    arrays = P.HashArrays.of(*P.estimate(grams), P.estimate_words(pairs))
+    arrays = P.HashArrays.of(*P.estimate(P.count_grams(docs)), P.estimate_words(P.count_pairs(docs, 0)))
     probs = brute_model([r["text"] for r in docs.collect()])
     words = ["abc", "zzz", "bcab", "abdd", "\U0001f600"]
     want = [brute_score(probs, w) for w in words[:4]]
