@@ -494,7 +494,7 @@ def score_by_join(docs: DataFrame, probabilities: DataFrame, weights: DataFrame,
     return rows.groupBy("row").agg(F.sum(F.col("n") * both).alias("logp"))
 
 
-def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", lang: str = "lang", model_entries: int = MODEL_ENTRIES, upper: float = UPPER_WIDTH, lower: float = LOWER_WIDTH, count_once: bool = False) -> DataFrame:
+def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", lang: str = "lang", model_entries: int = MODEL_ENTRIES, upper: float = UPPER_WIDTH, lower: float = LOWER_WIDTH, count_once: bool = False, row: str | None = None) -> DataFrame:
     """Counts, perplexity and verdict of every row.
 
     Returns doc_id, lang, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
@@ -505,10 +505,10 @@ def judge_quality(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", l
 
     Null texts have no words, null languages are 'und'. Repeated rows are judged each for itself. The model
     counts n-grams over all rows, or with `count_once` over a language's distinct texts, so that copies move neither it
-    nor the bands. An empty table gives no rows. Extra columns are ignored."""
+    nor the bands. `row` names a column that numbers the rows, each read alike; without one they are numbered here. An empty table gives no rows. Extra columns are ignored."""
     spark = docs.sparkSession
     lang, text, doc_id = F.coalesce(F.col(lang), F.lit("und")).alias("lang"), F.coalesce(F.col(text), F.lit("")).alias("text"), F.col(doc_id).cast("long").alias("doc_id")
-    rows = numbered(docs.select(doc_id, lang, text), ["doc_id", "lang", "text"])
+    rows = docs.select(doc_id, lang, text, F.col(row).alias("row")) if row else numbered(docs.select(doc_id, lang, text), ["doc_id", "lang", "text"])
     counted = rows
     if count_once:
         # Copies are told by digests, and texts shuffled only if too many rows are copies.
