@@ -68,9 +68,6 @@ def forget(*tables: DataFrame) -> None:
         jvm.System.gc()
 
 
-#: Row numbers up to so many (8 bytes each) are broadcast.
-BROADCAST_ROWS = 2_000_000
-
 #: More files than this are numbered by a shuffled join.
 BROADCAST_FILES = 500_000
 
