@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import cache
 from itertools import combinations
 
 import numpy as np
@@ -136,14 +137,16 @@ def _light_keys(k: int, percent: int, boundary: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         hashes = WordHash()
         for batch in chunks(batches):
-            rows = []
+            keys, about = [np.zeros(0, np.int64)], []
             values, starts = shingle_sets(batch["text"].tolist(), hashes, k)
             for doc, a, b in zip(batch["doc_id"], starts[:-1], starts[1:], strict=True):
                 n = int(b - a)
                 if n <= boundary:
                     for other, size in light_partners(n, boundary, percent):
-                        rows += [(value, doc, n, int(n != other)) for value in subset_keys(values[a:b], min(n, other), max(n, other), size)]
-            yield pd.DataFrame(rows, columns=["key", "doc_id", "n", "side"])
+                        keys.append(subset_keys(values[a:b], min(n, other), max(n, other), size))
+                        about.append((doc, n, int(n != other), len(keys[-1])))
+            doc, n, side, times = np.array(about, np.int64).reshape(-1, 4).T
+            yield pd.DataFrame({"key": np.concatenate(keys), "doc_id": np.repeat(doc, times), "n": np.repeat(n, times), "side": np.repeat(side, times)})
 
     return run
 
@@ -180,14 +183,19 @@ def prefix(s: np.ndarray, often: np.ndarray, size: int) -> np.ndarray:
     return rare[:size]
 
 
-def subset_keys(s: np.ndarray, small: int, large: int, size: int) -> list[int]:
+@cache
+def _left_out(n: int, size: int) -> np.ndarray:
+    """Places of a set of n that its subsets of `size` leave out, a row for each subset. n is at most MOST_LIGHT, so the table is small."""
+    return np.array(list(combinations(range(n), n - size)), np.int64).reshape(math.comb(n, size), n - size)
+
+
+def subset_keys(s: np.ndarray, small: int, large: int, size: int) -> np.ndarray:
     """A key for each subset of `size` elements, good between sets of sizes small and large only."""
     salt = np.uint64(small * 1000 + large)
     with np.errstate(over="ignore"):
         mixed = splitmix(s ^ splitmix(np.array([salt]))[0])
-        whole = mixed.sum(dtype=np.uint64)
-        gone = combinations(range(len(s)), len(s) - size)
-        return [int(np.int64(splitmix(np.array([whole - mixed[list(g)].sum(dtype=np.uint64)]))[0].astype(np.int64))) for g in gone]
+        gone = mixed[_left_out(len(s), size)].sum(axis=1, dtype=np.uint64)
+        return splitmix(mixed.sum(dtype=np.uint64) - gone).view(np.int64)
 
 
 def choose_boundary(sizes: dict[int, int], list_length: float, percent: int = PERCENT, most: int = MOST_LIGHT) -> int:
