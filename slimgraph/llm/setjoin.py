@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import NULL_ID, WordHash, chunks, forget, id_back, splitmix, text_columns, written
-from .components import connected_components
+from .components import ONE_TASK, connected_components
 
 #: Links need 100 * intersection >= PERCENT * union.
 PERCENT, SHINGLE = 85, 4
@@ -419,8 +419,8 @@ def _read_lists(some: DataFrame, links: DataFrame, verifier: Verifier, percent:
     shared = written(some.join(once.select("key", "top", "c"), "key"), "shared-lists")
     star = shared.where(F.col("doc_id") != F.col("top.doc_id")).where(_fits(F.col("n"), F.col("top.n"), percent))
     star = written(star.select(F.least("top.doc_id", "doc_id").alias("a"), F.greatest("top.doc_id", "doc_id").alias("b")).distinct(), "star-pairs")
-    links = written(links.union(verifier.links(star)).distinct(), "links")
-    labels = connected_components(links, tag="star")
+    links = links.union(verifier.links(star))
+    labels = connected_components(links, tag="star", one_task=ONE_TASK)
 
     member = shared.join(labels.withColumnsRenamed({"node": "doc_id"}), "doc_id", "left")
     member = written(member.select("key", "doc_id", "n", "c", "top", F.coalesce("component", "doc_id").alias("component")), "members")
@@ -437,8 +437,8 @@ def _read_lists(some: DataFrame, links: DataFrame, verifier: Verifier, percent:
     # Long lists with one smallest set are one from here on: a document is in few of them, but in a list for each of its prefix's elements.
     long = written(long.select(F.col("top.doc_id").alias("key"), "doc_id", "n", "component").distinct(), "long-lists")
     if not found.isEmpty():
-        links = written(links.union(found).distinct(), "links")
-        labels = connected_components(links, tag="cross")
+        links = links.union(found)
+        labels = connected_components(links, tag="cross", one_task=ONE_TASK)
         long = written(long.drop("component").join(labels.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("key", "doc_id", "n", F.coalesce("component", "doc_id").alias("component")), "long-lists")
     return links, labels, long
 
@@ -457,7 +457,7 @@ def _read_all(some: DataFrame, links: DataFrame, verifier: Verifier, percent: in
         pairs = written(long.where("key <> doc_id").select(F.col("key").alias("a"), F.col("doc_id").alias("b")), "long-members")
         some = _several(written(verifier.with_sets(pairs).mapInPandas(_beyond(percent, common), "key long, doc_id long, n long").distinct(), "beyond"))
     found = verifier.cells(long)
-    return labels if found.isEmpty() else connected_components(links.union(found), tag="cells")
+    return labels if found.isEmpty() else connected_components(links.union(found), tag="cells", one_task=ONE_TASK)
 
 
 def jaccard_components(docs: DataFrame, percent: int = PERCENT, shingle: int = SHINGLE, text: str = "text", doc_id: str = "doc_id", boundary: int | None = None) -> DataFrame:

@@ -26,8 +26,10 @@ def brute(edges):
     [(i, i + 1) for i in range(60)], [(100, i) for i in range(40)], [(i, (i * 7) % 50) for i in range(50)], [(1, 1), (None, 2), (3, None)], [],
     [(random.Random(4).randrange(300), random.Random(i).randrange(300)) for i in range(200)],
 ])
-def test_components(spark, edges):
-    got = connected_components(spark.createDataFrame(edges, "a long, b long")).collect()
+@pytest.mark.parametrize("one_task", [0, 20, 10_000])
+def test_components(spark, edges, one_task):
+    """By rounds alone, by rounds and one task at the end, and by one task."""
+    got = connected_components(spark.createDataFrame(edges, "a long, b long"), one_task=one_task).collect()
     assert set(map(tuple, got)) == brute(edges) and len(got) == len(brute(edges))
 
 
