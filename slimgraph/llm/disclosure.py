@@ -8,6 +8,7 @@ import re
 from collections import Counter
 from collections.abc import Iterable, Iterator, Mapping
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -24,8 +25,10 @@ SIGNIFICANT = 10.83
 HELD_TERMS = 200_000
 #: Share of an entity's information that a term may give away.
 THRESHOLD = 0.95
-#: More terms than this are joined to texts, not broadcast; and so many of the most frequent other terms are left out before.
-BLOCK_TERMS, OFTEN_TERMS = 500_000, 100_000
+#: More terms than this are joined to texts, not held by the driver and every worker; groups of copies likewise.
+BLOCK_TERMS = 100_000
+#: 64-bit words of the filter of terms that comes before that join, and parts in which the driver takes them.
+FILTER_WORDS, FILTER_PARTS = 1 << 19, 8
 #: Copies of texts, as rows, that are taken out by broadcast.
 BROADCAST_COPIES = 2_000_000
 #: Shortest stem that stands for a term.
@@ -296,12 +299,54 @@ def _clean(terms, keep: tuple[str, ...]):
     return run
 
 
-def _row_terms(often):
-    """(row, term) for the distinct terms of each text but those in `often`."""
+def _bit(term: str, words: int) -> tuple[int, int]:
+    """Word and bit of a term in the filter."""
+    import xxhash
+
+    h = xxhash.xxh3_64_intdigest(term.encode())
+    return (h >> 6) % words, h & 63
+
+
+def term_filter(names: DataFrame) -> np.ndarray:
+    """Bits of all terms in names, the same few megabytes for any number of them: a term whose bit is not set is none of them."""
+
+    words = FILTER_WORDS
+
+    def bits(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            places = [_bit(t, words) for t in batch["term"]]
+            yield pd.DataFrame({"word": [w for w, _ in places], "bits": np.array([1 << b for _, b in places], np.uint64).view(np.int64)})
+
+    found = names.select("term").mapInPandas(bits, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits"))
+    found, out = written(found, "term-bits"), np.zeros(words, np.uint64)
+    for k in range(FILTER_PARTS):
+        part = found.where(F.col("word") % FILTER_PARTS == k).toPandas()
+        out[part["word"].to_numpy(np.int64)] = part["bits"].to_numpy(np.int64).view(np.uint64)
+    return out
+
+
+class Passing(Terms):
+    """word -> its term if the filter lets it pass, else ''."""
+
+    def __init__(self, bits: np.ndarray):
+        super().__init__()
+        self.bits = bits
+
+    def __missing__(self, word: str) -> str:
+        value = super().__missing__(word)
+        w, b = _bit(value, len(self.bits))
+        if not int(self.bits[w]) >> b & 1:
+            value = self[word] = ""
+        return value
+
+
+def _row_terms(bits):
+    """(row, term) for the distinct terms of each text that pass the filter `bits`."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        passing = Passing(bits.value)
         for batch in chunks(batches):
-            found = [{term_of(w) for w in set(_WORD.findall(t))} - often.value - {""} for t in batch["text"]]
+            found = [{passing[w] for w in set(_WORD.findall(t))} - {""} for t in batch["text"]]
             yield pd.DataFrame([(r, t) for r, ts in zip(batch["row"], found, strict=True) for t in ts], columns=["row", "term"])
 
     return run
@@ -331,15 +376,13 @@ def remove_personal_data(docs: DataFrame, text: str = "text", doc_id: str = "doc
         terms = {r["term"]: r["general"] for r in names.toLocalIterator()}
         terms |= {t: g for t, g in (general or {}).items() if t in terms}
         return rows.mapInPandas(_clean(spark.sparkContext.broadcast(terms), keep), shape).withColumn("doc_id", id_back("doc_id"))
-    # Terms that disclose are rare, so the most frequent ones, which would crowd the join, are none of them.
-    most = found.agg(F.max("term_texts")).head()[0]
-    frequent = counted.where(F.col("texts") > most).orderBy(F.desc("texts"), "term").limit(OFTEN_TERMS)
-    often = spark.sparkContext.broadcast({r["term"] for r in frequent.select("term").toLocalIterator()})
+    # Terms that disclose are rare: the filter keeps nearly all others from the join, which decides.
+    bits = spark.sparkContext.broadcast(term_filter(names))
     numbered = written(rows.withColumn("row", F.monotonically_increasing_id()), "numbered")
     if general:
         own = spark.createDataFrame(list(general.items()), "term string, own string")
         names = names.join(own, "term", "left").select("term", F.coalesce("own", "general").alias("general"))
-    pairs = numbered.select("row", "text").mapInPandas(_row_terms(often), "row long, term string").join(names, "term")
+    pairs = numbered.select("row", "text").mapInPandas(_row_terms(bits), "row long, term string").join(names, "term")
     # A text's own terms, not a whole group's: as many as its words at most.
     gathered = pairs.groupBy("row").agg(F.collect_list(F.concat("term", F.lit("\0"), F.coalesce("general", F.lit("")))).alias("terms"))
     return numbered.join(gathered, "row", "left").drop("row").mapInPandas(_clean(None, keep), shape).withColumn("doc_id", id_back("doc_id"))

@@ -137,3 +137,21 @@ def test_a_value_in_one_text(spark):
     assert got == {(t, "email:joe@corp.example.com") for t in ("o'brien", "x-9", "नमस्ते", "42b", "q\u00a0z")}
     few = spark.createDataFrame(rows[:5] + rows[-1:], "doc_id long, text string")
     assert D.disclosing_terms(D.text_columns(few)).count() == 0
+
+
+def test_many_terms_stay_off_the_driver(spark, monkeypatch):
+    """Where terms are many, the driver takes a filter of a fixed size, whatever their number, and results are those of the broadcast; before, it took up to 500,000 terms, and 100,000 other ones."""
+    import numpy as np
+
+    texts = [f"secret{i} likes tea and mails user{i}@site.org at home" for i in range(300)] + [f"plain words about tea number {i}" for i in range(300)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    sizes, plain = [], D.term_filter
+    monkeypatch.setattr(D, "term_filter", lambda names: sizes.append(plain(names)) or sizes[-1])
+    few = {tuple(r) for r in D.remove_personal_data(docs, block=1000).collect()}
+    assert not sizes
+    monkeypatch.setattr(D, "FILTER_WORDS", 4)
+    assert {tuple(r) for r in D.remove_personal_data(docs, block=1).collect()} == few
+    monkeypatch.setattr(D, "FILTER_WORDS", 1 << 12)
+    assert {tuple(r) for r in D.remove_personal_data(docs, block=1).collect()} == few
+    assert [len(x) for x in sizes] == [4, 1 << 12] and np.bitwise_count(sizes[1]).sum() >= 290
+    assert D.BLOCK_TERMS <= 100_000
