@@ -270,7 +270,8 @@ def nearest(rows: DataFrame, k: int = NEAREST, every: int = QUERY_EVERY, confide
     block_rows = max(block_rows, -(-many // MOST_BLOCKS))
 
     some = entries.select("vector").sample(fraction=1.0, seed=SEED) if many <= SAMPLE_ROWS else entries.select("vector").sample(fraction=SAMPLE_ROWS / many, seed=SEED)
-    points = np.array([r[0] for r in some.limit(2 * SAMPLE_ROWS).toLocalIterator()], np.float64).reshape(-1, dim)
+    points = np.array([r[0] for r in some.limit(2 * SAMPLE_ROWS).toLocalIterator()], np.float64)
+    points = points.reshape(len(points), dim)
     cells = max(1, min(-(-many // block_rows), len(points) // SAMPLE_CELL))
     tree = spark.sparkContext.broadcast(cut_tree(lift(points, reach2) @ projection(dim), cells))
     placed = written(entries.mapInPandas(_cells(tree, reach2, dim), "rep long, cell long, body binary, ids array<long>"), "cells")
