@@ -13,7 +13,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunks, id_back, numbered, text_columns, written
+from .common import Ids, chunks, id_back, numbered, text_columns, written
 
 #: Words on either side of a mention that count as its context; None is the whole document.
 CONTEXT_WORDS = None
@@ -178,7 +178,7 @@ def distinct_texts(rows: DataFrame) -> tuple[DataFrame, int]:
     found = copied.agg(F.count("*").alias("groups"), F.coalesce(F.sum("c"), F.lit(0)).alias("rows")).head()
     side = copied.select("mark", "first")
     again = written(marks.join(F.broadcast(side) if found["groups"] <= BLOCK_TERMS else side, "mark").where("row <> first").select("row"), "copies")
-    once = base.join(F.broadcast(again) if found["rows"] <= BROADCAST_COPIES else again, "row", "left_anti")
+    once = Ids(again, BROADCAST_COPIES).none_of(base)
     return once, base.count() - found["rows"] + found["groups"]
 
 
